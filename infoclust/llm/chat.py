@@ -79,7 +79,7 @@ def _tokenizer(path: str):
 FORMATTED = "conv_id long, segment int, n_turns long, formatted string, input_ids array<int>, loss_mask array<boolean>, loss_spans array<struct<turn:int,begin:int,end:int>>"
 
 
-def format_chats(rows: DataFrame, model: str | None = None, segment_chars: int = 2 << 20) -> DataFrame:
+def format_chats(rows: DataFrame, model: str | None = None, segment_chars: int = 1 << 19) -> DataFrame:
     """FORMATTED rows of conversations (conv_id, turn, role, text), one each, in order of conv_id within a partition.
 
     Turns sort by (turn, role, text); repeated rows are turns of their own; a null role or text is empty; null conv_ids
@@ -113,7 +113,7 @@ def format_chats(rows: DataFrame, model: str | None = None, segment_chars: int =
             for c, role, text in zip(*(batch.column(n).to_pylist() for n in ("conv_id", "role", "text"))):
                 role, text = role or "", text or ""
                 if c != conv:
-                    if size > 1 << 20:
+                    if size > 1 << 16:
                         yield finished(group)
                         group, size = [], 0
                     conv, segment, chars = c, 0, 0

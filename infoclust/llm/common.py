@@ -136,8 +136,8 @@ class ChunkEncoder:
     beyond `limit` chunks, so memory is bounded whatever the corpus holds.
     """
 
-    def __init__(self, encode_new: Callable, limit: int = 1_200_000):
-        self.encode_new, self.limit = encode_new, limit
+    def __init__(self, encode_new: Callable, limit: int = 800_000, odd: str = ODD_SPACE, split: Callable[[str], list[str]] = chunks):
+        self.encode_new, self.limit, self.odd, self.split = encode_new, limit, odd, split
         self.clear()
 
     def clear(self) -> None:
@@ -171,10 +171,10 @@ class ChunkEncoder:
         """The chunk number of each chunk of each text of an Arrow column, and the n + 1 offsets of the texts in them.
 
         Texts with plain spacing are cut and reduced to distinct words by Arrow, single line ends apart (\\x02 marks what
-        follows one); the others go through chunks().
+        follows one); those that match `odd` go through split().
         """
         column = pc.fill_null(column.cast(pa.large_string()), "")
-        odd = pc.match_substring_regex(column, ODD_SPACE).to_numpy(zero_copy_only=False)
+        odd = pc.match_substring_regex(column, self.odd).to_numpy(zero_copy_only=False)
         full = pc.greater(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
         lists = pc.split_pattern(pc.replace_substring(pc.if_else(pa.array(odd), "", column), "\n", " \n \x02"), " ")
         offsets = np.asarray(lists.offsets, np.int64)
@@ -187,7 +187,7 @@ class ChunkEncoder:
         some += first
         starts, lengths = offsets[:-1].copy(), np.where(full, np.diff(offsets), 0)
         for k in np.flatnonzero(odd):
-            own = chunks(column[int(k)].as_py())
+            own = self.split(column[int(k)].as_py())
             starts[k], lengths[k] = len(codes), len(own)
             codes = np.concatenate([codes, len(some) + np.arange(len(own))])
             some += own
