@@ -49,20 +49,41 @@ def link_cluster(enc: DataFrame, k: int, theta: float, links: str = "common", go
     cross += cross.T
     size, live, owner = np.ones(n), np.ones(n, bool), np.arange(n)
     f = 1 + 2 * (1 - theta) / (1 + theta)
+
+    def good(i: int) -> np.ndarray:
+        """Goodness of merging i with each later cluster."""
+        scale = (size[i] + size) ** f - size[i] ** f - size**f if goodness == "normalised" else 1.0
+        out = np.where(live, cross[i] / scale, 0.0)
+        out[: i + 1] = 0.0
+        return out
+
+    best = np.zeros(n, int)
+    top = np.zeros(n)
+
+    def look(i: int) -> None:
+        row = good(i)
+        best[i] = int(row.argmax())
+        top[i] = row[best[i]] if live[i] else 0.0
+
+    for i in range(n):
+        look(i)
     left = n
-    while left > k:
-        scale = (size[:, None] + size[None, :]) ** f - size[:, None] ** f - size[None, :] ** f if goodness == "normalised" else np.ones((n, n))
-        good = np.where(np.triu(np.outer(live, live), 1), cross / scale, 0.0)
-        i, j = np.unravel_index(int(good.argmax()), good.shape)
-        if good[i, j] <= 0:
+    while left > k and n:
+        i = int(top.argmax())
+        j = int(best[i])
+        if top[i] <= 0:
             break
         cross[i] += cross[j]
         cross[:, i] = cross[i]
         cross[i, i] = 0
         size[i] += size[j]
         live[j] = False
+        top[j] = 0.0
         owner[owner == j] = i
         left -= 1
+        # Rows that looked at i or j look again; earlier rows may now like i best.
+        for q in np.flatnonzero(live & ((best == i) | (best == j) | (np.arange(n) == i) | ((cross[:, i] > 0) & (np.arange(n) < i)))):
+            look(int(q))
     return enc.sparkSession.createDataFrame([(t, ids[owner[i]]) for t, i in at.items()], "tid long, cid long")
 
 
