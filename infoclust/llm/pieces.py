@@ -17,6 +17,7 @@ U+2581, nothing else; decoding drops that space again. A text that holds U+2581
 
 from __future__ import annotations
 
+import hashlib
 import re
 import zlib
 from collections.abc import Iterator
@@ -27,7 +28,7 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ChunkEncoder, ragged, sliced, vocabulary
+from .common import ChunkEncoder, ragged, sliced, utf8, vocabulary
 
 SPACE = "▁"
 PRIME = np.uint64(0x9E3779B97F4A7C15)
@@ -172,8 +173,8 @@ class Pieces:
         for x in words:
             by.setdefault(len(x), []).append(x)
         for some in by.values():
-            for begin in range(0, len(some), 1 << 15):
-                words.update(zip(some[begin : begin + (1 << 15)], self.paths(some[begin : begin + (1 << 15)])))
+            for begin in range(0, len(some), 1 << 13):
+                words.update(zip(some[begin : begin + (1 << 13)], self.paths(some[begin : begin + (1 << 13)])))
         ids = [np.concatenate([words[x] if isinstance(x, str) else self.byte[np.frombuffer(x, np.uint8)] for x in own]) if own else np.zeros(0, np.int64) for own in parts]
         return np.concatenate(ids) if ids else np.zeros(0, np.int64), np.fromiter(map(len, ids), np.int64, len(ids))
 
@@ -217,7 +218,7 @@ def encoder(path: str, inference: str = "pairs") -> tuple[ChunkEncoder, Pieces]:
     if (path, inference) not in _MODELS:
         model = Pieces(path, inference)
         encode_new = lambda new: model.encode_units([x.replace(" ", SPACE) for x in new])
-        _MODELS[path, inference] = ChunkEncoder(encode_new, odd="  | \\n|\\x02|▁", split=TEXT_START.split), model
+        _MODELS[path, inference] = ChunkEncoder(encode_new, 300_000, odd="  | \\n|\\x02|▁", split=TEXT_START.split), model
     return _MODELS[path, inference]
 
 
@@ -261,15 +262,30 @@ def decode_pieces(rows: DataFrame, ids: str = "piece_ids", model: str | None = N
     return rows.mapInArrow(kernel, f"{schema}, decoded string")
 
 
-def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All documents encoded and decoded: (doc_id, n_pieces, ids_crc32, round_trip, decoded_sha256)."""
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    rows = decode_pieces(encode_pieces(docs))
+def coded(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str | None = None) -> DataFrame:
+    """(doc_id, n_pieces, piece_ids, ids_crc32, round_trip, decoded_sha256): encode_pieces() and decode_pieces() in one
+    pass through one Python worker; ids_crc32 is over little-endian 32-bit ids, round_trip tells whether decoding gives
+    the text's bytes back (null: empty)."""
+    model = model or vocabulary("piece_bpe_32k.model")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sums = [zlib.crc32(np.array(x or [], "<u4").tobytes()) for x in batch.column("piece_ids").to_pylist()]
-            yield pa.RecordBatch.from_arrays([*(batch.column(x) for x in ("doc_id", "text", "decoded")), pa.compute.list_value_length(batch.column("piece_ids")).cast(pa.int64()), pa.array(sums, pa.int64())], ["doc_id", "text", "decoded", "n_pieces", "ids_crc32"])
+        encode, pieces = encoder(model)
+        for batch in sliced(batches, "text", 1 << 20):
+            ids, offsets = encode.encode(prefixed(batch.column("text")))
+            back = pieces.decode(ids.astype(np.int64), offsets)
+            data, at = utf8(batch.column("text"))
+            raw, at = data.tobytes(), at.tolist()
+            sums = [zlib.crc32(ids[a:b].astype("<u4").tobytes()) for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+            same = [raw[a:b] == x for a, b, x in zip(at[:-1], at[1:], back)]
+            digests = [hashlib.sha256(x).hexdigest() for x in back]
+            lists = pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids.astype(np.int32)))
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(np.diff(offsets)), lists, pa.array(sums, pa.int64()), pa.array(same), pa.array(digests)], ["id", "n_pieces", "piece_ids", "ids_crc32", "round_trip", "decoded_sha256"])
+
+    rows = docs.select(F.col(key).alias("id"), F.col(text).cast("string").alias("text"))
+    kind = rows.schema["id"].dataType.simpleString()
+    return rows.mapInArrow(kernel, f"id {kind}, n_pieces long, piece_ids array<int>, ids_crc32 long, round_trip boolean, decoded_sha256 string").withColumnRenamed("id", key)
 
-    rows = rows.mapInArrow(kernel, "doc_id long, text string, decoded string, n_pieces long, ids_crc32 long")
-    return rows.select("doc_id", "n_pieces", "ids_crc32", (F.coalesce("text", F.lit("")) == F.col("decoded")).alias("round_trip"), F.sha2("decoded", 256).alias("decoded_sha256"))
+
+def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents encoded and decoded: (doc_id, n_pieces, ids_crc32, round_trip, decoded_sha256)."""
+    return coded(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("piece_ids")
