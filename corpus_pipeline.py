@@ -41,9 +41,8 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """(doc_id, lang, source, n_pieces, piece_ids, round_trip) of every document left."""
-    rows = pieces.decode_pieces(pieces.encode_pieces(docs.select("doc_id", "lang", "source", "text")))
-    return rows.select("doc_id", "lang", "source", F.size("piece_ids").cast("long").alias("n_pieces"), "piece_ids", (F.coalesce("text", F.lit("")) == F.col("decoded")).alias("round_trip"))
+    """(doc_id, n_pieces, piece_ids, ids_crc32, round_trip, decoded_sha256) of every document left."""
+    return pieces.coded(docs)
 
 
 STAGES = [
