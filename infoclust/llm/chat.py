@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import hashlib
 import re
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -87,7 +87,15 @@ def format_chats(rows: DataFrame, model: str | None = None, segment_chars: int =
     between turns, where no token crosses, so that no conversation is held whole; segments follow one another.
     loss_mask marks the tokens that touch an assistant text, loss_spans the clipped characters (in `formatted`).
     """
-    model = model or vocabulary("byte_bpe_50k.json")
+    return _ordered(rows).mapInArrow(_formatting(model or vocabulary("byte_bpe_50k.json"), segment_chars), FORMATTED)
+
+
+def _ordered(rows: DataFrame) -> DataFrame:
+    return rows.select(F.col("conv_id").cast("long"), "turn", "role", "text").repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
+
+
+def _formatting(model: str, segment_chars: int) -> Callable:
+    """The kernel of format_chats()."""
     schema = pa.schema([("conv_id", pa.int64()), ("segment", pa.int32()), ("n_turns", pa.int64()), ("formatted", pa.string()), ("input_ids", pa.list_(pa.int32())), ("loss_mask", pa.list_(pa.bool_())), ("loss_spans", pa.list_(pa.struct([("turn", pa.int32()), ("begin", pa.int32()), ("end", pa.int32())])))])
 
     def finished(group: list[tuple]) -> pa.RecordBatch:
@@ -128,12 +136,25 @@ def format_chats(rows: DataFrame, model: str | None = None, segment_chars: int =
         if group:
             yield finished(group)
 
-    ordered = rows.select(F.col("conv_id").cast("long"), "turn", "role", "text").repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
-    return ordered.mapInArrow(kernel, FORMATTED)
+    return kernel
+
+
+DIGEST = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
 
 
 def digest(formatted: DataFrame) -> DataFrame:
     """What op1 reports, read back from format_chats() rows; segments of a conversation must follow one another."""
+    return formatted.mapInArrow(_digesting(), DIGEST)
+
+
+def format_digest(rows: DataFrame, model: str | None = None, segment_chars: int = 1 << 19) -> DataFrame:
+    """digest(format_chats(rows)) through one Python worker a task instead of two."""
+    format_, read_back = _formatting(model or vocabulary("byte_bpe_50k.json"), segment_chars), _digesting()
+    return _ordered(rows).mapInArrow(lambda batches: read_back(format_(batches)), DIGEST)
+
+
+def _digesting() -> Callable:
+    """The kernel of digest()."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         open_: list = []
@@ -167,7 +188,7 @@ def digest(formatted: DataFrame) -> DataFrame:
         if open_:
             yield pa.RecordBatch.from_arrays([pa.array([x], k) for x, k in zip(closed(), kinds)], names)
 
-    return formatted.mapInArrow(kernel, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    return kernel
 
 
 def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -175,7 +196,7 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     said = "\\### Assistant: </turn> ok"
     extra = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
-    return digest(format_chats(rows.unionByName(extra)))
+    return format_digest(rows.unionByName(extra))
 
 
 #: Lengths by the template: a turn has 6 + role + 2 + text + 1 + 8 characters, and one more for each escape.

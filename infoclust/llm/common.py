@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 import re
 import tempfile
 import uuid
@@ -14,6 +15,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 VOCABULARIES = "/opt/tokenizers"
+# Tasks are the parallel unit; a thread pool in each Python worker would only take memory.
+os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 
 def vocabulary(name: str, folder: str = VOCABULARIES) -> str:
