@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from .common import sliced, vocabulary
 from .token_ids import encoder
 
-BLOCK = 4096
+BLOCK = 64
 
 
 def lengths(docs: DataFrame, text: str = "text", model: str | None = None) -> DataFrame:
