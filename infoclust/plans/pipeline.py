@@ -59,11 +59,21 @@ def cluster_summaries(rows: DataFrame, k: int, mode: str = "exact", phi: float =
     return ga.representatives(rows, cuts).drop("k"), merges, rows
 
 
-def cluster(enc: DataFrame, ks: int | list[int], mode: str = "loss", k_report: bool = True, **options) -> tuple[DataFrame, Model]:
+def entropy_phase2(rows: DataFrame, k: int) -> DataFrame:
+    """(leaf, k, cid): another second phase, placing leaves by sampled entropy; seeds from all leaves."""
+    from infoclust.baselines.entropy_sample import entropy_sample
+
+    n = rows.count()
+    asg = entropy_sample(rows.select(F.col("cid").alias("tid"), "vids", F.lit(1.0).alias("w")), k, n)
+    return asg.select(F.col("tid").alias("leaf"), F.lit(k).alias("k"), "cid")
+
+
+def cluster(enc: DataFrame, ks: int | list[int], mode: str = "loss", phase2=None, **options) -> tuple[DataFrame, Model]:
     """(assignment, model) of an encoded relation; several sizes come from one merge log.
 
     mode: 'space' (space=...), 'loss' (phi=...) or 'exact'. The assignment is (tid, cid, loss) for one size, (tid, k, cid,
-    loss) for several. Two scans of the relation: one for the leaves, one for the assignment.
+    loss) for several. Two scans of the relation: one for the leaves, one for the assignment. phase2(summaries, k) gives
+    (leaf, k, cid) by another method than greedy agglomeration, such as entropy_phase2; the merge log then is empty.
     """
     sizes = [ks] if isinstance(ks, int) else ks
     t = [time.time()]
@@ -72,8 +82,15 @@ def cluster(enc: DataFrame, ks: int | list[int], mode: str = "loss", k_report: b
     t.append(time.time())
     n = rows.count()
     wanted = sorted({min(k, n) for k in sizes})
-    merges = ga.agglomerate(rows)
-    reps = settled(ga.representatives(rows, ga.cut_many(rows, merges, wanted)), "reps")
+    if phase2 is None:
+        merges = ga.agglomerate(rows)
+        cuts = ga.cut_many(rows, merges, wanted)
+    else:
+        merges, cuts = enc.sparkSession.createDataFrame([], ga.MERGES), None
+        for k in wanted:
+            own = phase2(rows, k)
+            cuts = own if cuts is None else cuts.unionByName(own)
+    reps = settled(ga.representatives(rows, cuts), "reps")
     t.append(time.time())
     asg = assign(enc, reps.drop("k")) if isinstance(ks, int) else assign_many(enc, reps)
     asg = settled(asg, "assignment")

@@ -145,3 +145,45 @@ def ablation(rel: Relation, k: int, **options) -> DataFrame:
     kept = inherit(rel.enc, rows, ga.cut(rows, model.merges, min(k, rows.count())))
     out = [(name, measures.info_loss(rel.enc, a).first()["loss_pct"]) for name, a in (("assigned", asg), ("inherited", kept))]
     return rel.enc.sparkSession.createDataFrame(out, "variant string, il double")
+
+
+def branching(rel: Relation, k: int, sizes: list[int], **options) -> DataFrame:
+    """(branching, leaves, quality): the branching factor should hardly matter."""
+    rows = []
+    for b in sizes:
+        asg, model = cluster(rel.enc, k, branching=b, **options)
+        rows.append((b, model.leaves.count(), *quality(rel.enc, rel.cells, asg, rel.labels).values()))
+    return rel.enc.sparkSession.createDataFrame(rows, "branching int, leaves long, il double, p double, r double, emin double, cu double")
+
+
+def growth_in_k(rel: Relation, ks: list[int], **options) -> DataFrame:
+    """(k, assign_s, change_pct): seconds of the assignment scan against the smallest k, one merge log for all."""
+    from infoclust.operators.assign import assign
+
+    _, model = cluster(rel.enc, sorted(ks), **options)
+    rows = []
+    for k in sorted(ks):
+        began = time.time()
+        assign(rel.enc, model.reps.where(F.col("k") == k).drop("k")).write.format("noop").mode("overwrite").save()
+        rows.append((k, time.time() - began))
+    return measures.relative_time(rel.enc.sparkSession.createDataFrame(rows, "k int, assign_s double"), "k", "assign_s")
+
+
+def growth_in_m(spark: SparkSession, n: int, ms: list[int], k: int = 10, **options) -> DataFrame:
+    """The scale rows for several numbers of attributes."""
+    out = None
+    for m in ms:
+        own = scale(spark, [n], m, k, **options)
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+def outliers(rel: Relation, k: int, s: int, injected: int = 3) -> DataFrame:
+    """(data, algorithm, il): both methods before and after tuples of values that occur nowhere else come in."""
+    spark = rel.enc.sparkSession
+    strange = spark.range(injected).select((-F.col("id") - 1).alias("tid"), *[F.concat(F.lit(f"odd-{a}-"), F.col("id").cast("string")).alias(a) for a in rel.attrs])
+    out = []
+    for name, enc in (("as given", rel.enc), ("with outliers", settled(rel.enc.unionByName(qualify(strange, rel.attrs)), "outliers"))):
+        out.append((name, "summary tree", measures.info_loss(enc, cluster(enc, k, mode="exact")[0]).first()["loss_pct"]))
+        out.append((name, "sampled entropy", measures.info_loss(enc, es.entropy_sample(enc, k, s)).first()["loss_pct"]))
+    return spark.createDataFrame(out, "data string, algorithm string, il double")

@@ -823,6 +823,53 @@ def scale_planted(spark, d):
     return workloads.scale(spark, [2000, 4000], k=10, mode="space", space="256KB", partitions=8, block=True)
 
 
+@query()
+def sweep_planted(spark, d):
+    """Space and loss bounds on planted classes: leaves, size, phase seconds, quality."""
+    return workloads.sweep(workloads.planted(spark, 1000), 5, ["64KB", "1MB"], [0.5, 1.0], partitions=2)
+
+
+@query()
+def orders_flags(spark, d):
+    """Stability over three random orders (more by a parameter of workloads.orders)."""
+    return workloads.orders(workloads.flags(spark, d), 2, 3, 100, mode="space", space="16KB")
+
+
+@query()
+def equal_input_flags(spark, d):
+    return workloads.equal_input(workloads.flags(spark, d), 2, mode="space", space="16KB", partitions=2)
+
+
+@query()
+def branching_planted(spark, d):
+    return workloads.branching(workloads.planted(spark, 1000), 5, [2, 4, 8], mode="space", space="256KB", partitions=2)
+
+
+@query()
+def growth_in_k(spark, d):
+    return workloads.growth_in_k(workloads.planted(spark, 2000, k=10), [10, 30, 50], mode="space", space="1MB", partitions=2)
+
+
+@query()
+def growth_in_m(spark, d):
+    return workloads.growth_in_m(spark, 1000, [5, 10, 20], mode="space", space="256KB", partitions=2)
+
+
+@query()
+def outlier_seeds(spark, d):
+    return workloads.outliers(workloads.flags(spark, d), 2, 100)
+
+
+@query()
+def other_second_phase(spark, d):
+    """Another algorithm over the leaves in place of greedy agglomeration."""
+    from infoclust.plans.pipeline import entropy_phase2
+
+    rel = workloads.planted(spark, 1000)
+    asg, _ = cluster(rel.enc, 5, mode="space", space="256KB", partitions=2, phase2=entropy_phase2)
+    return measures.info_loss(rel.enc, asg)
+
+
 # --- operators around the methods -----------------------------------------------------------------------------
 
 

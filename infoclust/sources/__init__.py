@@ -120,14 +120,6 @@ def text_flags(docs: DataFrame, labels: DataFrame, items: DataFrame | None = Non
 PRIME = 2147483647
 
 
-def draw(x: Column, stream: int) -> Column:
-    """Deterministic draw in 0 .. 2^23: equal integers in any engine with 64-bit arithmetic."""
-    u = F.pmod(F.pmod(x, F.lit(PRIME)) * 48271 + stream * 40692 + 11, F.lit(PRIME))
-    for c in (16807, 39373):
-        u = F.pmod(u * u + u * c + stream, F.lit(PRIME))
-    return F.floor(u / 256)
-
-
 def domain(a: int) -> int:
     """Number of values of attribute a: 20 to 40."""
     u = (a * 48271 + 901 * 40692 + 11) % PRIME
@@ -141,9 +133,14 @@ def planted(rows: DataFrame, m: int = 10, k: int = 5, rules: int = 3, noise: flo
 
     A class owns a combination of rule values: one injective value for each while k is at most 20, mixed radix beyond.
     """
+    streams = [1, *(base + a for a in range(m) for base in (100, 300, 500))]
     x = F.col(key).cast("long")
-    cls = F.pmod(draw(x, 1), F.lit(k))
-    columns = []
+    # A projection for each round: an expression that repeats what is below it would double in size with each.
+    rows = rows.select(x.alias("id"), *[F.pmod(F.pmod(x, F.lit(PRIME)) * 48271 + (s * 40692 + 11), F.lit(PRIME)).alias(f"u{s}") for s in streams])
+    for c in (16807, 39373):
+        rows = rows.select("id", *[F.pmod(F.col(f"u{s}") * (F.col(f"u{s}") + c) + s, F.lit(PRIME)).alias(f"u{s}") for s in streams])
+    rows = rows.select("id", *[F.floor(F.col(f"u{s}") / 256).alias(f"u{s}") for s in streams]).withColumn("c", F.pmod(F.col("u1"), F.lit(k)))
+    cls, columns = F.col("c"), []
     for a in range(m):
         d = domain(a)
         if a < rules:
@@ -151,10 +148,10 @@ def planted(rows: DataFrame, m: int = 10, k: int = 5, rules: int = 3, noise: flo
             part = cls if k <= 20 else F.pmod(F.floor(cls / 20**a) if a else cls, F.lit(20)) + (0 if a == 0 else F.pmod(cls, F.lit(7)))
             value = F.pmod(part * q + 3 * a, F.lit(d))
         else:
-            value = F.pmod(draw(x, 100 + a), F.lit(d))
-        flip = F.pmod(draw(x, 500 + a), F.lit(1000)) < int(1000 * noise)
-        columns.append(F.when(flip, F.pmod(draw(x, 300 + a), F.lit(d))).otherwise(value).cast("string").alias(f"a{a}"))
-    return rows.select(x.alias("id"), *columns, cls.cast("string").alias("cls"))
+            value = F.pmod(F.col(f"u{100 + a}"), F.lit(d))
+        flip = F.pmod(F.col(f"u{500 + a}"), F.lit(1000)) < int(1000 * noise)
+        columns.append(F.when(flip, F.pmod(F.col(f"u{300 + a}"), F.lit(d))).otherwise(value).cast("string").alias(f"a{a}"))
+    return rows.select("id", *columns, cls.cast("string").alias("cls"))
 
 
 def planted_range(spark: SparkSession, n: int, **options) -> DataFrame:
