@@ -50,6 +50,9 @@ class Local:
         """Loss of merging i with each of the rows: only values that both hold count."""
         rows = np.arange(len(self.w)) if rows is None else rows
         own = np.flatnonzero(self.m[i])
-        part = self.m[np.ix_(rows, own)]
-        shared = np.where(part > 0, h(part + self.m[i, own]) - h(part) - h(self.m[i, own]), 0.0).sum(1)
+        part = self.m[rows[:, None], own]
+        at, column = np.nonzero(part)
+        theirs, mine = part[at, column], self.m[i, own][column]
+        both = theirs + mine
+        shared = np.bincount(at, both * np.log2(both) - theirs * np.log2(theirs) - mine * np.log2(mine), len(rows))
         return h(self.w[rows] + self.w[i]) - h(self.w[rows]) - h(self.w[i]) - shared
