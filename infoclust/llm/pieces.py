@@ -33,6 +33,8 @@ from .common import ChunkEncoder, ragged, sliced, utf8, vocabulary
 SPACE = "▁"
 PRIME = np.uint64(0x9E3779B97F4A7C15)
 NEVER = 1 << 40
+#: Longer words are cut where no piece holds the two neighbours; it makes no difference to the result.
+SHORT = 24
 WORD_START = re.compile("(?<=[^▁])(?=▁)")
 TEXT_START = re.compile("(?<=[^ ▁])(?=[ ▁])")
 
@@ -125,9 +127,9 @@ class Pieces:
         total = np.full((n, size + 1), -np.inf)
         total[:, 0] = 0
         for end in range(1, size + 1):
-            for k in range(1, min(self.longest, end) + 1):
+            for k in range(min(self.longest, end), 0, -1):
                 piece, before = found[k - 1][:, end - k], last[:, end - k]
-                rows = np.flatnonzero((piece >= 0) & ((before >= 0) | (end == k)))
+                rows = np.flatnonzero((piece >= 0) & ((before >= 0) | (end == k)) & ((last[:, end] < 0) | (self.inference != "pairs")))
                 if not len(rows):
                     continue
                 if self.inference == "pairs":
@@ -153,6 +155,9 @@ class Pieces:
         for unit in units:
             own: list = []
             for word in WORD_START.split(unit) if SPACE in unit[1:] else [unit]:
+                if len(word) <= SHORT and self.singles.issuperset(word):
+                    own.append(word)
+                    continue
                 begin = 0
                 for k, c in enumerate(word):
                     if c not in self.singles:
@@ -218,7 +223,7 @@ def encoder(path: str, inference: str = "pairs") -> tuple[ChunkEncoder, Pieces]:
     if (path, inference) not in _MODELS:
         model = Pieces(path, inference)
         encode_new = lambda new: model.encode_units([x.replace(" ", SPACE) for x in new])
-        _MODELS[path, inference] = ChunkEncoder(encode_new, 300_000, odd="  | \\n|\\x02|▁", split=TEXT_START.split), model
+        _MODELS[path, inference] = ChunkEncoder(encode_new, 450_000, odd="  | \\n|\\x02|▁", split=TEXT_START.split), model
     return _MODELS[path, inference]
 
 
