@@ -70,14 +70,14 @@ def encoder(path: str) -> ChunkEncoder:
             ids = [found[x] for x in new]
             return np.concatenate(ids), np.fromiter(map(len, ids), np.int64, len(ids))
 
-        inner = ChunkEncoder(encode_new)
+        inner = ChunkEncoder(encode_new, 400_000)
 
         def by_pieces(new: list[str]):
             own = list(map(pieces, new))
             ids, offsets = inner.taken(inner.rows_of([y for x in own for y in x]))
             return ids, np.diff(offsets[np.concatenate([[0], np.cumsum(list(map(len, own)))])])
 
-        _ENCODERS[path] = ChunkEncoder(by_pieces)
+        _ENCODERS[path] = ChunkEncoder(by_pieces, 1_200_000)
     return _ENCODERS[path]
 
 
