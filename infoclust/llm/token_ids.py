@@ -22,6 +22,8 @@ from pyspark.sql import functions as F
 from .common import ChunkEncoder, mixed, pieces, shared_dir, sliced, vocabulary
 
 SHARD = "part int, seq int, first long, last long, n_docs long, n_null long, n_tokens long, width int, keys binary, ends binary, payload binary, keys_n long, seeds binary, slots binary, prints binary"
+#: Places of so many shards at most travel to every executor (24 bytes each); beyond, payloads are shuffled to them.
+BROADCAST_SHARDS = 1_000_000
 _ENCODERS: dict[str, ChunkEncoder] = {}
 
 
@@ -236,7 +238,9 @@ def read_digest(spark: SparkSession, path: str) -> DataFrame:
                 doc_id = pa.array([None] * n_null + keys.tolist(), pa.int64())
                 yield pa.RecordBatch.from_arrays([doc_id, pa.array(row["base"] + begins[places]), pa.array((ends - begins)[places]), pa.array(sums, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return shards.join(shard_starts(shards), ["part", "seq"]).mapInArrow(kernel, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    starts = shard_starts(shards)
+    few = shards.select("part").count() <= BROADCAST_SHARDS
+    return shards.join(F.broadcast(starts) if few else starts, ["part", "seq"]).mapInArrow(kernel, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def lookup(spark: SparkSession, path: str, keys: DataFrame, key: str = "doc_id") -> DataFrame:
