@@ -71,11 +71,12 @@ def agglomerate(summaries: DataFrame, k_min: int = 1, engine: str = "local", max
 
     'local': the summaries go to one task, whose matrix of losses is quadratic; more than max_local are refused (lower phi
     or space, or take engine='spark'). 'spark': a join and a minimum for each merge, written each round; the same log.
+    'auto': 'local' up to max_local summaries, 'spark' beyond.
     """
     spark = summaries.sparkSession
-    if engine == "spark":
-        return _by_rounds(summaries, k_min)
     n = summaries.count()
+    if engine == "spark" or (engine == "auto" and n > max_local):
+        return _by_rounds(summaries, k_min)
     if n > max_local:
         raise ValueError(f"{n} summaries are too many for one task ({max_local}); compress more or use engine='spark'")
 

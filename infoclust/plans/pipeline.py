@@ -40,8 +40,8 @@ class Model:
         return assign(qualify(rel, attrs), reps.drop("k"))
 
 
-def cluster_summaries(rows: DataFrame, k: int, mode: str = "exact", phi: float = 1.0, space: int | str = "1MB", branching: int = 4) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(long representatives (cid, vid, mass), merge log, leaves) of weighted summaries (cid, w, vids, mass)."""
+def cluster_summaries(rows: DataFrame, k: int, mode: str = "exact", phi: float = 1.0, space: int | str = "1MB", branching: int = 4, max_local: int = ga.MAX_LOCAL) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(long representatives (cid, vid, mass), merge log, leaves) of weighted summaries (cid, w, vids, mass); max_local as in cluster()."""
     if mode != "exact":
         from infoclust.operators.summarize import local_trees, node_budget, parse_space
 
@@ -54,7 +54,7 @@ def cluster_summaries(rows: DataFrame, k: int, mode: str = "exact", phi: float =
             tau = phi * information_of(to_long(rows)).first()[0] * n / max(1, rows.count())
         leaves = settled(local_trees(rows.coalesce(1).sortWithinPartitions("cid"), branching, tau, nodes), "leaves")
         rows = settled(summaries(leaves), "summaries")
-    merges = ga.agglomerate(rows)
+    merges = ga.agglomerate(rows, engine="auto", max_local=max_local)
     cuts = ga.cut(rows, merges, min(k, rows.count()))
     return ga.representatives(rows, cuts).drop("k"), merges, rows
 
@@ -68,12 +68,13 @@ def entropy_phase2(rows: DataFrame, k: int) -> DataFrame:
     return asg.select(F.col("tid").alias("leaf"), F.lit(k).alias("k"), "cid")
 
 
-def cluster(enc: DataFrame, ks: int | list[int], mode: str = "loss", phase2=None, **options) -> tuple[DataFrame, Model]:
+def cluster(enc: DataFrame, ks: int | list[int], mode: str = "loss", phase2=None, max_local: int = ga.MAX_LOCAL, **options) -> tuple[DataFrame, Model]:
     """(assignment, model) of an encoded relation; several sizes come from one merge log.
 
     mode: 'space' (space=...), 'loss' (phi=...) or 'exact'. The assignment is (tid, cid, loss) for one size, (tid, k, cid,
     loss) for several. Two scans of the relation: one for the leaves, one for the assignment. phase2(summaries, k) gives
     (leaf, k, cid) by another method than greedy agglomeration, such as entropy_phase2; the merge log then is empty.
+    Above max_local leaves the agglomeration keeps its rows in tables and runs a job for each merge.
     """
     sizes = [ks] if isinstance(ks, int) else ks
     t = [time.time()]
@@ -83,7 +84,7 @@ def cluster(enc: DataFrame, ks: int | list[int], mode: str = "loss", phase2=None
     n = rows.count()
     wanted = sorted({min(k, n) for k in sizes})
     if phase2 is None:
-        merges = ga.agglomerate(rows)
+        merges = ga.agglomerate(rows, engine="auto", max_local=max_local)
         cuts = ga.cut_many(rows, merges, wanted)
     else:
         merges, cuts = enc.sparkSession.createDataFrame([], ga.MERGES), None

@@ -21,4 +21,13 @@ def settled(df: DataFrame, name: str = "table") -> DataFrame:
     """df written as Parquet and read back; later steps don't compute it again and survive lost executors."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    back = df.sparkSession.read.schema(df.schema).parquet(path)
+    back._settled_path = path
+    return back
+
+
+def unsettled(df: DataFrame) -> None:
+    """Delete the files of a table made by settled(), which nothing may read any more."""
+    jvm = df.sparkSession._jvm
+    path = jvm.org.apache.hadoop.fs.Path(df._settled_path)
+    path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
