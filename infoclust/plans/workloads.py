@@ -19,6 +19,8 @@ from infoclust.storage import settled
 
 from .pipeline import cluster
 
+#: Hubs and authorities of the web workload have more than so many edges, whatever the table.
+WEB_DEGREE = 10
 QUALITY = "algorithm string, size long, il double, p double, r double, emin double, cu double"
 
 
@@ -91,10 +93,13 @@ def equal_input(rel: Relation, k: int, **options) -> DataFrame:
     return rel.enc.sparkSession.createDataFrame(rows, QUALITY)
 
 
-def web(spark: SparkSession, sf_dir: str, k: int = 3) -> tuple[DataFrame, DataFrame]:
-    """(assignment, (tid, val) cells) of link targets described by the hosts that point to them, degree-filtered."""
-    edges = sources.degree_filter(sources.hub_edges(sources.load(spark, sf_dir, "pages")), 2 if "0.1" not in sf_dir else 10)
+def web(spark: SparkSession, sf_dir: str, k: int = 3, degree: int = WEB_DEGREE) -> tuple[DataFrame, DataFrame]:
+    """(assignment, (tid, val) cells) of link targets described by the hosts that point to them; both keep more than `degree`
+    edges. Empty if no edge is left."""
+    edges = sources.degree_filter(sources.hub_edges(sources.load(spark, sf_dir, "pages")), degree)
     baskets = settled(sources.as_baskets(edges, "dst", "src").withColumn("name", F.col("tid")).withColumn("tid", F.xxhash64("name")), "baskets")
+    if baskets.isEmpty():
+        return spark.createDataFrame([], "tid long, cid long, loss double"), baskets.select("tid", F.explode("items").alias("val"))
     asg, _ = cluster(qualify_baskets(baskets), k, mode="exact")
     return asg, baskets.select("tid", F.explode("items").alias("val"))
 

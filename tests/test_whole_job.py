@@ -5,6 +5,7 @@ import numpy as np
 from infoclust.baselines import entropy_sample as es
 from infoclust.baselines import links
 from infoclust.operators.encode import qualify
+from infoclust.plans import workloads
 from infoclust.plans.pipeline import cluster
 
 
@@ -60,3 +61,14 @@ def test_cluster_goes_to_tables_above_max_local(spark):
     enc = qualify(rel, ["a", "b"])
     want, found = (cluster(enc, 3, mode="exact", max_local=most)[1].merges.select("step", "left", "right") for most in (8000, 4))
     assert rows(found) == rows(want)
+
+
+def test_web_filter_does_not_depend_on_the_path(spark, tmp_path):
+    page = "".join(f'<a href="/p{i}">' for i in range(5))
+    pages = spark.createDataFrame([(h, f"http://h{h}.org/x", page) for h in range(5)], "page_id long, url string, html string").coalesce(1)
+    for name in ("sf0.1", "other"):
+        pages.write.parquet(f"{tmp_path}/{name}/pages.parquet")
+        asg, cells = workloads.web(spark, f"{tmp_path}/{name}")
+        assert asg.count() == cells.count() == 0
+    asg, cells = workloads.web(spark, f"{tmp_path}/other", k=1, degree=2)
+    assert asg.count() == 5 and cells.count() == 25
