@@ -51,6 +51,24 @@ def planted(spark: SparkSession, n: int, m: int = 10, k: int = 5, **options) ->
     return Relation(sources.as_relation(sources.planted_range(spark, n, m=m, k=k, **options), attrs, "id", "cls"), attrs)
 
 
+def planted_wide(spark: SparkSession, n: int = 8124, m: int = 22, nulls: int = 2480) -> Relation:
+    """Two classes over m attributes of 2 to 12 values, the last of which is null in `nulls` of n rows."""
+    attrs = [f"a{i}" for i in range(m)]
+    rows = sources.planted_range(spark, n, m=m, k=2)
+    rows = rows.select("id", "cls", *[(F.col(a).cast("long") % (2 + i % 11)).cast("string").alias(a) for i, a in enumerate(attrs)])
+    rows = rows.withColumn(attrs[-1], F.when(F.col("id") * 7919 % n >= nulls, F.col(attrs[-1])))
+    return Relation(sources.as_relation(rows, attrs, "id", "cls"), attrs)
+
+
+def leaf_reduction(rels: dict[str, tuple[Relation, int, str]], **options) -> DataFrame:
+    """(data, leaves, tuples, reduction) of leaves built within a space, for each name: (relation, k, space)."""
+    rows = []
+    for name, (rel, k, space) in rels.items():
+        leaves, n = cluster(rel.enc, k, mode="space", space=space, **options)[1].leaves.count(), rel.enc.count()
+        rows.append((name, leaves, n, measures.leaf_reduction(leaves, n)))
+    return rel.enc.sparkSession.createDataFrame(rows, "data string, leaves long, tuples long, reduction double")
+
+
 def compare(rel: Relation, k: int, settings: dict[str, dict], s: int | None = 125, theta: float | None = None, seed: int = 0) -> DataFrame:
     """One row an algorithm: the three-phase method under each setting, sampled entropy with s tuples, links at theta."""
     rows = []
@@ -64,10 +82,10 @@ def compare(rel: Relation, k: int, settings: dict[str, dict], s: int | None = 12
     return rel.enc.sparkSession.createDataFrame(rows, QUALITY)
 
 
-def sweep(rel: Relation, k: int, spaces: list[str], phis: list[float], **options) -> DataFrame:
-    """(setting, leaves, kb, height, phase seconds, quality): the same data under each space and each phi."""
+def sweep(rel: Relation, k: int, spaces: list[str | None], phis: list[float], **options) -> DataFrame:
+    """(setting, leaves, kb, height, phase seconds, quality): the same data under each space (None: unbounded) and each phi."""
     rows = []
-    for name, own in [*((f"space={s}", {"mode": "space", "space": s}) for s in spaces), *((f"phi={p}", {"mode": "loss", "phi": p}) for p in phis)]:
+    for name, own in [*((f"space={s}", {"mode": "space", "space": s} if s else {"mode": "exact"}) for s in spaces), *((f"phi={p}", {"mode": "loss", "phi": p}) for p in phis)]:
         asg, model = cluster(rel.enc, k, **own, **options)
         stats = {r["name"]: r["value"] for r in model.stats.collect()}
         t = model.timings

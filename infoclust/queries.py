@@ -795,10 +795,33 @@ def feature_flags_docs(spark, d):
     return sources.text_flags(sources.load(spark, d, "documents"), sources.load(spark, d, "labels"))
 
 
+#: Settings of the method in the comparisons on planted classes.
+SETTINGS = {"exact": {"mode": "exact"}, "space": {"mode": "space", "space": "1MB", "partitions": 4}, "phi=.75": {"mode": "loss", "phi": 0.75, "partitions": 4}}
+
+
 @query()
 def compare_planted(spark, d):
-    """Planted classes: the method space- and loss-bounded, sampled entropy, links."""
-    return workloads.compare(workloads.planted(spark, 2000), 5, {"space": {"mode": "space", "space": "256KB", "partitions": 4}, "phi=.75": {"mode": "loss", "phi": 0.75, "partitions": 4}}, s=125, theta=0.3)
+    """5,000 tuples of five planted classes: the method exact, space- and loss-bounded, sampled entropy, links."""
+    return workloads.compare(workloads.planted(spark, 5000), 5, SETTINGS, s=125, theta=0.3)
+
+
+@query()
+def compare_planted_ten(spark, d):
+    """The same over ten classes."""
+    return workloads.compare(workloads.planted(spark, 5000, k=10), 10, SETTINGS, s=125, theta=0.3)
+
+
+@query()
+def compare_planted_wide(spark, d):
+    """8,124 tuples of two classes over 22 attributes of few values."""
+    return workloads.compare(workloads.planted_wide(spark), 2, SETTINGS | {"space": {"mode": "space", "space": "128KB", "partitions": 4}}, s=1000, theta=0.8)
+
+
+@query()
+def leaf_reduction_built(spark, d):
+    """Leaves built on the flags and the planted sets, against their tuples; leaf_reduction only computes given figures."""
+    rels = {"flags": (workloads.flags(spark, d), 2, "128KB"), "wide": (workloads.planted_wide(spark), 2, "128KB"), "five": (workloads.planted(spark, 5000), 5, "1MB"), "ten": (workloads.planted(spark, 5000, k=10), 10, "1MB")}
+    return workloads.leaf_reduction(rels, partitions=4)
 
 
 @query()
@@ -820,19 +843,19 @@ def value_quality_words(spark, d):
 
 @query()
 def scale_planted(spark, d):
-    return workloads.scale(spark, [2000, 4000], k=10, mode="space", space="256KB", partitions=8, block=True)
+    return workloads.scale(spark, [50_000, 100_000, 500_000, 1_000_000], k=10, mode="space", space="256KB", partitions=8, block=True)
 
 
 @query()
 def sweep_planted(spark, d):
     """Space and loss bounds on planted classes: leaves, size, phase seconds, quality."""
-    return workloads.sweep(workloads.planted(spark, 1000), 5, ["64KB", "1MB"], [0.5, 1.0], partitions=2)
+    return workloads.sweep(workloads.planted(spark, 5000), 5, ["64KB", "128KB", "256KB", "512KB", "1MB", "5MB", None], [0.0, 0.25, 0.5, 0.75, 1.0, 1.25, 1.5], partitions=2)
 
 
 @query()
 def orders_flags(spark, d):
-    """Stability over three random orders (more by a parameter of workloads.orders)."""
-    return workloads.orders(workloads.flags(spark, d), 2, 3, 100, mode="space", space="16KB")
+    """Stability over a hundred random orders."""
+    return workloads.orders(workloads.flags(spark, d), 2, 100, 100, mode="space", space="16KB")
 
 
 @query()
@@ -852,7 +875,7 @@ def growth_in_k(spark, d):
 
 @query()
 def growth_in_m(spark, d):
-    return workloads.growth_in_m(spark, 1000, [5, 10, 20], mode="space", space="256KB", partitions=2)
+    return workloads.growth_in_m(spark, 5_000_000, [5, 10, 20], mode="space", space="256KB", partitions=2)
 
 
 @query()

@@ -72,3 +72,21 @@ def test_web_filter_does_not_depend_on_the_path(spark, tmp_path):
         assert asg.count() == cells.count() == 0
     asg, cells = workloads.web(spark, f"{tmp_path}/other", k=1, degree=2)
     assert asg.count() == 5 and cells.count() == 25
+
+
+def test_experiments_are_registered_at_whole_sizes(monkeypatch):
+    from infoclust import queries
+
+    calls = {}
+    for name in ("planted", "planted_wide", "flags", "compare", "sweep", "orders", "scale", "growth_in_m", "leaf_reduction"):
+        monkeypatch.setattr(workloads, name, lambda *a, _n=name, **o: calls.setdefault(_n, []).append((a, o)))
+    for name in ("compare_planted", "compare_planted_ten", "compare_planted_wide", "sweep_planted", "orders_flags", "scale_planted", "growth_in_m", "leaf_reduction_built"):
+        queries.QUERIES[name](None, None)
+    assert {a[1] for a, _ in calls["planted"]} == {5000} and len(calls["compare"]) == 3
+    assert [len(x) for x in calls["sweep"][0][0][2:]] == [7, 7] and calls["orders"][0][0][2] == 100
+    assert max(calls["scale"][0][0][1]) == 1_000_000 and calls["growth_in_m"][0][0][1] == 5_000_000
+
+
+def test_wide_set_has_nulls_and_two_classes(spark):
+    rel = workloads.planted_wide(spark, 60, 3, 20)
+    assert rel.labels.count() == 60 and rel.labels.select("cls").distinct().count() == 2
