@@ -14,14 +14,15 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-VOCABULARIES = "/opt/tokenizers"
 # Tasks are the parallel unit; a thread pool in each Python worker would only take memory.
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 
-def vocabulary(name: str, folder: str = VOCABULARIES) -> str:
-    """Path of a public vocabulary file; the folder is a parameter of every operator that needs one."""
-    return f"{folder}/{name}"
+def vocabulary(name: str) -> str:
+    """Path of a public vocabulary file; every operator that needs one takes another path as its parameter `model`."""
+    from infoclust import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,9 +33,11 @@ def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share (spark.checkpoint.dir); a temporary one only where none is set, as in tests."""
+    """The folder all executors share (spark.checkpoint.dir); a temporary one only where none is set and all is one process."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="infoclust-")
         spark.conf.set("spark.checkpoint.dir", found)
     return found.rstrip("/")
@@ -50,12 +53,30 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return back
 
 
-def dropped(df: DataFrame) -> None:
-    """Delete the files of a table made by written()."""
-    spark, path = df.sparkSession, df._scratch_path
-    jvm = spark._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+def dropped(*tables: DataFrame) -> None:
+    """Delete the files of tables made by written(), which nothing may read any more."""
+    for df in tables:
+        spark, path = df.sparkSession, df._scratch_path
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+#: A key that holds more than this share of the rows is hot, so there are at most 1 / HOT_SHARE hot keys in any data.
+HOT_SHARE = 1 / 5000
+
+
+def joined(rows: DataFrame, side: DataFrame, keys: list[str], count: str = "c") -> DataFrame:
+    """Inner join of rows with side, which has one row a key and, in `count`, how many rows hold the key at most.
+
+    side's rows of hot keys go to every executor (at most 1 / HOT_SHARE of them), so that the rows of a hot key stay where
+    they are; all others meet by a shuffle. Both inputs are read twice and should be written tables.
+    """
+    total, top = side.agg(F.sum(count), F.max(count)).first()
+    hot = F.col(count) > (total or 0) * HOT_SHARE
+    if not total or top <= total * HOT_SHARE:
+        return rows.join(side, keys)
+    few = F.broadcast(side.where(hot))
+    return rows.join(few, keys).unionByName(rows.join(F.broadcast(side.where(hot).select(keys)), keys, "left_anti").join(side.where(~hot), keys))
 
 
 # --- Arrow text -----------------------------------------------------------------------------------------------
@@ -225,31 +246,32 @@ class ChunkEncoder:
 def components(links: DataFrame, a: str = "a", b: str = "b", most: int = 40) -> DataFrame:
     """(id, component) of every id in links (a, b): component is the least id reachable; alternating large and small star.
 
-    Each star takes the least neighbour by a grouped minimum (combined before the shuffle) and joins it back, so that
-    no node's neighbours are gathered in one task. Every round is written to the shared folder. Self-links name
-    isolated ids and come back as their own component.
+    Each star takes the least neighbour by a grouped minimum (combined before the shuffle) and joins it back; the minimum of
+    a node with very many neighbours is broadcast, so that no node's neighbours are gathered in one task. Every round is
+    written to the shared folder. Self-links name isolated ids and come back as their own component.
     """
     edges = written(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct(), "links")
     nodes = edges.select("u").union(edges.select("v")).distinct().withColumnRenamed("u", "id")
-    edges = first = edges
-    edges = edges.where("u <> v")
+    first, edges = edges, written(edges.where("u <> v"), "stars")
     before = None
     for _ in range(most):
         # Large star: larger neighbours of x move to the least of x and its neighbours.
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = edges.select(F.col("v").alias("u"), F.col("u").alias("w")).join(least, "u").select(F.col("w").alias("u"), F.col("m").alias("v")).distinct()
+        least = written(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count("*").alias("c")), "least")
+        large = joined(edges.select(F.col("v").alias("u"), F.col("u").alias("w")), least, ["u"]).select(F.col("w").alias("u"), F.col("m").alias("v")).distinct()
+        large = written(large, "large")
         # Small star: x and its smaller neighbours move to the least of them.
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        low = written(large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("c")), "low")
+        small = joined(large, low, ["u"]).select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         now = written(small, "stars")
         state = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-        if hasattr(edges, "_scratch_path"):
-            dropped(edges)
+        dropped(least, large, low, edges)
         edges = now
         if state == before:
             break
         before = state
     else:
         raise RuntimeError(f"components did not settle in {most} rounds")
-    return nodes.join(edges.select(F.col("u").alias("id"), F.col("v").alias("m")), "id", "left").select("id", F.coalesce("m", "id").alias("component"))
+    found = written(nodes.join(edges.select(F.col("u").alias("id"), F.col("v").alias("m")), "id", "left").select("id", F.coalesce("m", "id").alias("component")), "components")
+    dropped(first, edges)
+    return found
