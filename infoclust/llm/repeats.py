@@ -1,19 +1,21 @@
 """Repeated byte strings across documents, by suffix arrays over the places that can hold them.
 
 A string of `least` bytes counts when it also starts anywhere else. Every such window picks an anchor: the gram of GRAM
-bytes in it with the least hash (leftmost of equals). Equal windows pick equal anchors, so:
+bytes in it with the least hash (leftmost of equals). Equal windows pick equal anchors, at the same place in them, so:
 
 1. One scan cuts each document into runs of windows with one anchor; a run's bytes are its context. Rows (anchor hash,
-   context hash) are about 1.5 % of the bytes.
-2. Anchors that occur once are gone. Equal contexts are counted: all windows of a context that occurs twice repeat.
-   The inside of long repeats is settled so, by sums that combine before the shuffle.
-3. What is left are the edges of repeats: contexts that occur once beside others with their anchor. Their texts, with
-   one text for each other context of the anchor, go through a suffix array (two-stage sorting: suffixes smaller than
-   their successors are sorted directly, the rest is induced by bucket scans); adjacent suffixes with `least` bytes in
-   common repeat. Contexts of different anchors share no window, so an anchor's group is complete by itself.
-4. An anchor with more than CROWD contexts doesn't go to one task: its windows are counted by hash across tasks.
-
-Bytes are judged on the input; matches never cross documents.
+   context hash) are about 1.5 % of the bytes. Anchors that occur once are gone.
+2. Each context of the other anchors brings its bytes: two of its occurrences if it has several, else the one. They go
+   through a suffix array by groups of one anchor (two-stage sorting: suffixes smaller than their successors are sorted
+   directly, the rest is induced by bucket scans); adjacent suffixes with `least` bytes in common repeat. So every string
+   that goes was found by suffix order and compared bytes. The other occurrences of a context whose two were found equal
+   follow by their key of 128 bits.
+3. An anchor with more than CROWD contexts doesn't go to one task. Its windows are halved by the place of the anchor in
+   them; the bytes that all windows of a half share, beside the anchor, split the group. Halving goes on where a group is
+   still crowded; where one place is left, a group's windows are equal whole strings and are counted as such.
+
+Bytes are judged on the input; matches never cross documents. Documents go by id and a hash of their text, so rows that
+share an id may hold different texts, and a null id is an id.
 """
 
 from __future__ import annotations
@@ -25,8 +27,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import mixed, sliced, utf8, written
+from .common import dropped, joined, mixed, sliced, utf8, written
 from .shingles import BYTE
 
 LEAST, GRAM, CROWD = 200, 64, 1000
@@ -52,7 +55,8 @@ def sliding_min(values: np.ndarray, width: int) -> np.ndarray:
 
 
 def runs(data: np.ndarray, offsets: np.ndarray, least: int = LEAST, piece: int = 1 << 20):
-    """(text number, first window, windows, anchor hash, context hash) of each run, pieces of `piece` windows at a time."""
+    """(text number, first window, windows, bytes from there to the anchor, anchor hash, context hash) of each run, pieces
+    of `piece` windows at a time."""
     low = np.uint64((1 << 21) - 1)
     out = []
     bounds = [(d, a, b) for d, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist())) if b - a >= least]
@@ -84,8 +88,8 @@ def runs(data: np.ndarray, offsets: np.ndarray, least: int = LEAST, piece: int =
             context = mixed(context * STEPS[0] + h[np.minimum(start + GRAM * j, last)])
         text = np.searchsorted(begins, start, "right") - 1
         d, origin = np.array([x[0] for x in group]), np.array([x[1] for x in group])
-        out.append((d[text], start - begins[text] + origin[text] - offsets[d[text]], count, h[anchor[first]].view(np.int64), context.view(np.int64)))
-    return [np.concatenate(x) if out else np.zeros(0, np.int64) for x in zip(*out)] if out else [np.zeros(0, np.int64)] * 5
+        out.append((d[text], start - begins[text] + origin[text] - offsets[d[text]], count, anchor[first] - start, h[anchor[first]].view(np.int64), context.view(np.int64)))
+    return [np.concatenate(x) for x in zip(*out)] if out else [np.zeros(0, np.int64)] * 6
 
 
 # --- suffix array ---------------------------------------------------------------------------------------------
@@ -195,95 +199,167 @@ def repeated(text: np.ndarray, valid: np.ndarray, least: int = LEAST) -> np.ndar
 # --- the distributed search -----------------------------------------------------------------------------------
 
 
+#: A run of windows of one anchor: document (id, v), first window, windows, bytes to the anchor.
+RUN = "id long, v long, s int, n int, a int, anchor long, context long"
+#: A context with its bytes, in a group g of windows whose anchor is lo to hi bytes in; twice: it stands for several.
+CONTEXT = f"{RUN}, twice boolean, g long, lo int, hi int, bytes binary"
+FOUND = "anchor long, context long, twice boolean, id long, v long, b int, e int, w int"
+_ARROW = {"long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_(), "binary": pa.binary()}
+
+
+def _batch(schema: str, rows: list[tuple]) -> pa.RecordBatch:
+    fields = [x.split() for x in schema.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], _ARROW[t]) for k, (_, t) in enumerate(fields)], [x for x, _ in fields])
+
+
+def keyed(docs: DataFrame, key: str, text: str) -> DataFrame:
+    """docs plus (id, v, whole): never null, null texts empty; equal rows have equal keys."""
+    whole = F.coalesce(F.col(text).cast("string"), F.lit(""))
+    number = F.col(key).cast("long")
+    return docs.select(F.struct(*[c for c in docs.columns if c != text]).alias("row"), F.col(text).alias("given"), F.coalesce(number, F.lit(0)).alias("id"), F.xxhash64(whole, number.isNull()).alias("v"), whole.alias("whole"))
+
+
 def run_rows(docs: DataFrame, least: int) -> DataFrame:
-    """(id, s, n, anchor, context) of (id, text)."""
+    """RUN rows of keyed documents."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in sliced(batches, "text", 2 << 20):
-            d, s, n, anchor, context = runs(*utf8(batch.column("text")), least)
-            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(d)), pa.array(s.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(anchor), pa.array(context)], ["id", "s", "n", "anchor", "context"])
+        for batch in sliced(batches, "whole", 2 << 20):
+            d, s, n, a, anchor, context = runs(*utf8(batch.column("whole")), least)
+            at = pa.array(d)
+            small = (pa.array(x.astype(np.int32)) for x in (s, n, a))
+            yield pa.RecordBatch.from_arrays([batch.column("id").take(at), batch.column("v").take(at), *small, pa.array(anchor), pa.array(context)], [x.split()[0] for x in RUN.split(", ")])
 
-    return docs.mapInArrow(kernel, "id long, s int, n int, anchor long, context long")
+    return docs.select("id", "v", "whole").mapInArrow(kernel, RUN)
 
 
 def cut_contexts(docs: DataFrame, wanted: DataFrame, least: int) -> DataFrame:
-    """wanted (id, s, n, anchor, once) with the bytes of each context."""
-    places = wanted.groupBy("id").agg(F.collect_list(F.struct("s", "n", "anchor", "once")).alias("places"))
-    few = wanted.select("id").distinct().count() <= BROADCAST_IDS
+    """CONTEXT rows of wanted (RUN and twice), a group for each anchor. A document's places are gathered beside its text."""
+    places = wanted.groupBy("id", "v").agg(F.collect_list(F.struct("s", "n", "a", "anchor", "context", "twice")).alias("places"))
+    ids = wanted.select("id", "v").distinct()
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
-                data, own = row["text"].encode(), row["places"]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([row["id"]] * len(own), pa.int64()), *(pa.array([x[k] for x in own], t) for k, t in (("s", pa.int32()), ("n", pa.int32()), ("anchor", pa.int64()), ("once", pa.bool_()))), pa.array([data[x["s"] : x["s"] + x["n"] - 1 + least] for x in own], pa.binary())],
-                    ["id", "s", "n", "anchor", "once", "bytes"],
-                )
+            for i, v, text, own in zip(*(batch.column(x).to_pylist() for x in ("id", "v", "whole", "places"))):
+                data = text.encode()
+                rows = [(i, v, x["s"], x["n"], x["a"], x["anchor"], x["context"], x["twice"], x["anchor"], 0, least - GRAM, data[x["s"] : x["s"] + x["n"] - 1 + least]) for x in own]
+                for begin in range(0, len(rows), 4096):
+                    yield _batch(CONTEXT, rows[begin : begin + 4096])
+
+    source = docs.select("id", "v", "whole").join(sized(ids), ["id", "v"], "left_semi").dropDuplicates(["id", "v"])
+    return source.join(places, ["id", "v"]).mapInArrow(kernel, CONTEXT)
+
 
-    source = docs.join(F.broadcast(wanted.select("id").distinct()), "id", "left_semi") if few else docs
-    return source.join(places, "id").mapInArrow(kernel, "id long, s int, n int, anchor long, once boolean, bytes binary")
+def sized(few: DataFrame) -> DataFrame:
+    """few for a broadcast if it has at most BROADCAST_IDS rows."""
+    return F.broadcast(few) if few.count() <= BROADCAST_IDS else few
 
 
-def sorted_edges(contexts: DataFrame, least: int, most: int = 1 << 20) -> DataFrame:
-    """(id, b, e): repeated bytes of contexts with `once`; whole anchor groups, about `most` bytes of them at a time."""
+def sorted_groups(contexts: DataFrame, least: int, most: int = 1 << 20) -> DataFrame:
+    """FOUND spans of CONTEXT rows: repeated windows by suffix order, whole groups, about `most` bytes of them at a time."""
 
     def settle(held: list) -> pa.RecordBatch:
-        ids, starts, counts, once, texts = zip(*held)
+        ids, vs, starts, counts, anchors, names, twice, texts = zip(*held)
         text = np.frombuffer(b"\0".join(texts), np.uint8)
         sizes = np.fromiter(map(len, texts), np.int64, len(texts))
         begins = np.cumsum(sizes + 1) - sizes - 1
         counts = np.array(counts)
         valid = np.zeros(len(text), bool)
-        where = np.repeat(begins - (np.cumsum(counts) - counts), counts) + np.arange(counts.sum())
-        valid[where] = True
+        valid[np.repeat(begins - (np.cumsum(counts) - counts), counts) + np.arange(counts.sum())] = True
         found = repeated(text, valid, least)
         k = np.searchsorted(begins, found, "right") - 1
-        keep = np.array(once)[k]
-        found, k = found[keep], k[keep]
-        fresh = np.concatenate([[True], (found[1:] != found[:-1] + 1) | (k[1:] != k[:-1])]) if len(found) else np.zeros(0, bool)
-        first = np.flatnonzero(fresh)
+        first = np.flatnonzero(np.concatenate([[True], (found[1:] != found[:-1] + 1) | (k[1:] != k[:-1])])) if len(found) else np.zeros(0, np.int64)
         last = np.concatenate([first[1:], [len(found)]])[: len(first)] - 1
-        at = np.array(starts)[k[first]] - begins[k[first]]
-        return pa.RecordBatch.from_arrays([pa.array(np.array(ids)[k[first]], pa.int64()), pa.array((found[first] + at).astype(np.int32)), pa.array((found[last] + at + least).astype(np.int32))], ["id", "b", "e"])
+        of = k[first]
+        at = np.array(starts)[of] - begins[of]
+        b, e = found[first] + at, found[last] + at
+        return pa.RecordBatch.from_arrays(
+            [pa.array(np.array(anchors)[of], pa.int64()), pa.array(np.array(names)[of], pa.int64()), pa.array(np.array(twice)[of], pa.bool_()), pa.array(np.array(ids)[of], pa.int64()), pa.array(np.array(vs)[of], pa.int64()), pa.array(b.astype(np.int32)), pa.array((e + least).astype(np.int32)), pa.array((e - b + 1).astype(np.int32))],
+            [x.split()[0] for x in FOUND.split(", ")],
+        )
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, anchor = [], 0, None
+        held, size, group = [], 0, None
         for batch in batches:
-            for a, *row in zip(*(batch.column(x).to_pylist() for x in ("anchor", "id", "s", "n", "once", "bytes"))):
-                if a != anchor and size > most:
+            for g, *row in zip(*(batch.column(x).to_pylist() for x in ("g", "id", "v", "s", "n", "anchor", "context", "twice", "bytes"))):
+                if g != group and size > most:
                     yield settle(held)
                     held, size = [], 0
-                anchor = a
+                group = g
                 held.append(row)
                 size += len(row[-1])
         if held:
             yield settle(held)
 
-    return contexts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(kernel, "id long, b int, e int")
+    return contexts.select("g", "id", "v", "s", "n", "anchor", "context", "twice", "bytes").repartition("g").sortWithinPartitions("g").mapInArrow(kernel, FOUND)
 
 
-def counted_edges(contexts: DataFrame, least: int) -> DataFrame:
-    """The same for anchors with very many contexts: windows are counted by hash, combined before the shuffle."""
-    windows = contexts.select("id", "s", "once", "bytes", F.posexplode(F.sequence(F.lit(1), "n")).alias("k", "p")).select("id", "once", (F.col("s") + F.col("k")).alias("b"), F.unhex(F.md5(F.substring("bytes", F.col("p"), F.lit(least)))).alias("h"))
-    twice = windows.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h")
-    return windows.where("once").join(written(twice, "windows"), "h").select("id", "b", (F.col("b") + least).alias("e"))
+def halved(contexts: DataFrame, least: int) -> DataFrame:
+    """CONTEXT rows of both halves of each row's windows, by the place of the anchor in them; a half's group goes by the
+    bytes that all its windows hold."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for i, v, s, n, a, anchor, context, twice, _, lo, hi, data in zip(*(batch.column(x.split()[0]).to_pylist() for x in CONTEXT.split(", "))):
+                middle = (lo + hi) // 2
+                for low, high in ((lo, middle), (middle + 1, hi)):
+                    first, last = max(0, a - high), min(n - 1, a - low)  # windows whose anchor is low to high bytes in
+                    if low <= high and first <= last:
+                        own, to = data[first : last + least], a - first
+                        name = hashlib.blake2b(own[to - low : to + least - high] + b"%d %d %d" % (anchor, low, high), digest_size=8).digest()
+                        rows.append((i, v, s + first, last - first + 1, to, anchor, context, twice, int.from_bytes(name, "little", signed=True), low, high, own))
+            for begin in range(0, len(rows), 4096):
+                yield _batch(CONTEXT, rows[begin : begin + 4096])
+
+    return contexts.select([x.split()[0] for x in CONTEXT.split(", ")]).mapInArrow(kernel, CONTEXT)
+
+
+def crowded_groups(contexts: DataFrame, least: int) -> DataFrame:
+    """FOUND spans of crowded groups: halved until at most CROWD contexts share a group, or the group is one string."""
+    found = None
+    while not contexts.isEmpty():
+        halves = written(halved(contexts, least), "halves")
+        counts = written(halves.groupBy("g").agg(F.count("*").alias("c")).where("c > 1"), "counts")
+        held = written(joined(halves, counts, ["g"]), "held")
+        dropped(halves, counts)
+        few = F.col("c") <= CROWD
+        some = sorted_groups(held.where(few), least)
+        equal = held.where(~few & (F.col("lo") == F.col("hi"))).drop("c")
+        if not equal.isEmpty():
+            twice = written(equal.groupBy("g", "bytes").agg(F.count("*").alias("c")).where("c > 1"), "equal")
+            some = some.unionByName(joined(equal, twice, ["g", "bytes"]).select("anchor", "context", "twice", "id", "v", F.col("s").alias("b"), (F.col("s") + least).cast("int").alias("e"), F.lit(1).cast("int").alias("w")))
+        some = written(some, "found")
+        found = some if found is None else found.unionByName(some)
+        contexts = held.where(~few & (F.col("lo") < F.col("hi")))
+    return found
 
 
 def repeated_spans(docs: DataFrame, least: int = LEAST) -> DataFrame:
-    """(id, spans array<struct<b, e>>) of (id, text): bytes covered by repeated windows, not merged; ids must differ."""
+    """(id, v, spans array<struct<b, e>>) of keyed documents: bytes covered by repeated windows, not merged."""
     rows = written(run_rows(docs, least), "runs")
-    multi = written(rows.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1").select("anchor"), "anchors")
-    rows = written(rows.join(multi, "anchor"), "multi")
-    classes = written(rows.groupBy("anchor", "context").agg(F.count("*").alias("c"), F.min(F.struct("id", "s", "n")).alias("rep")), "contexts")
-    settled = rows.join(classes.where("c > 1").select("anchor", "context"), ["anchor", "context"]).select("id", F.col("s").alias("b"), (F.col("s") + F.col("n") - 1 + least).alias("e"))
-    open_ = classes.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("c")).where("m > 1 and c = 1").select("anchor", "m")
-    wanted = written(classes.join(written(open_, "open"), "anchor").select("rep.*", "anchor", (F.col("c") == 1).alias("once"), (F.col("m") > CROWD).alias("crowd")), "wanted")
-    found = settled
-    for crowd, by in ((False, sorted_edges), (True, counted_edges)):
+    multi = written(rows.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1"), "anchors")
+    both = written(joined(rows, multi, ["anchor"]).drop("c"), "multi")
+    dropped(rows, multi)
+    place = F.struct("id", "v", "s", "n", "a")
+    classes = written(both.groupBy("anchor", "context").agg(F.count("*").alias("c"), F.min(place).alias("first"), F.max(place).alias("last")), "contexts")
+    several = F.col("c") > 1
+    groups = written(classes.groupBy("anchor").agg(F.sum(F.least("c", F.lit(2))).alias("m"), F.count("*").alias("c")), "groups")
+    reps = joined(classes.withColumnRenamed("c", "times"), groups, ["anchor"]).select("anchor", "context", (F.col("times") > 1).alias("twice"), "m", F.explode(F.when(F.col("times") > 1, F.array("first", "last")).otherwise(F.array("first"))).alias("p"))
+    wanted = written(reps.select("p.*", "anchor", "context", "twice", (F.col("m") > CROWD).alias("crowd")), "wanted")
+    dropped(groups)
+    found = []
+    for crowd, by in ((False, sorted_groups), (True, crowded_groups)):
         own = wanted.where(F.col("crowd") == crowd)
         if not own.isEmpty():
-            found = found.unionByName(by(written(cut_contexts(docs, own, least), "bytes"), least))
-    return found.groupBy("id").agg(F.collect_list(F.struct("b", "e")).alias("spans"))
+            found.append(written(by(written(cut_contexts(docs, own, least), "bytes"), least), "spans"))
+    none = docs.sparkSession.createDataFrame([], FOUND)
+    found = found[0].unionByName(found[1]) if len(found) == 2 else found[0] if found else none
+    # All windows of both occurrences found: the context repeats, wherever it stands.
+    sure = found.where("twice").groupBy("anchor", "context").agg(F.sum("w").alias("w"))
+    sure = written(classes.where(several).join(sure, ["anchor", "context"]).where(F.col("w") >= 2 * F.col("first.n")).select("anchor", "context", "c"), "sure")
+    inside = joined(both, sure, ["anchor", "context"]).select("id", "v", F.col("s").alias("b"), (F.col("s") + F.col("n") - 1 + least).alias("e"))
+    spans = inside.unionByName(found.where("not twice").select("id", "v", "b", "e"))
+    return spans.groupBy("id", "v").agg(F.collect_list(F.struct("b", "e")).alias("spans"))
 
 
 def _merged(spans: list[dict]) -> list[tuple[int, int]]:
@@ -297,46 +373,49 @@ def _merged(spans: list[dict]) -> list[tuple[int, int]]:
 
 
 def _with_spans(docs: DataFrame, spans: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(documents with spans joined to them, documents without)."""
+    """(keyed documents with spans joined to them, keyed documents without)."""
     spans = written(spans, "spans")
-    ids = spans.select("id")
-    few = ids.count() <= BROADCAST_IDS
-    side = F.broadcast(ids) if few else ids
-    return docs.join(side, "id", "left_semi").join(spans, "id"), docs.join(side, "id", "left_anti")
+    side = sized(spans.select("id", "v"))
+    return docs.join(side, ["id", "v"], "left_semi").join(spans, ["id", "v"]), docs.join(side, ["id", "v"], "left_anti")
 
 
 def repeat_report(docs: DataFrame, key: str = "doc_id", text: str = "text", least: int = LEAST) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) for each document; null texts are empty, keys must differ."""
-    docs = docs.select(F.col(key).cast("long").alias("id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
-    hit, clean = _with_spans(docs, repeated_spans(docs, least))
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256), a row for each row of docs.
+
+    Null texts are empty. Rows that share a doc_id, or have none, are documents of their own; a repeated row repeats all
+    its strings. Other columns aren't read.
+    """
+    own = keyed(docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")), "id", "text")
+    hit, clean = _with_spans(own, repeated_spans(own, least))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in sliced(batches, "text"):
+        for batch in sliced(batches, "whole"):
             rows = []
-            for i, text, spans in zip(*(batch.column(x).to_pylist() for x in ("id", "text", "spans"))):
+            for i, text, spans in zip(*(batch.column(x).to_pylist() for x in ("key", "whole", "spans"))):
                 data, cut, kept, at = text.encode(), _merged(spans), hashlib.sha256(), 0
                 for b, e in cut:
                     kept.update(data[at:b])
                     at = e
                 kept.update(data[at:])
                 rows.append((i, len(data), sum(e - b for b, e in cut), len(cut), kept.hexdigest()))
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string()))], ["id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string()))], ["key", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     zero = F.lit(0).cast("long")
-    hit = hit.mapInArrow(kernel, "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
-    clean = clean.select("id", F.octet_length("text").cast("long").alias("n_bytes"), zero.alias("n_removed"), zero.alias("n_spans"), F.sha2("text", 256).alias("kept_sha256"))
-    return hit.unionByName(clean).withColumnRenamed("id", key)
+    hit = hit.select(F.col("row.id").alias("key"), "whole", "spans").mapInArrow(kernel, "key long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    clean = clean.select(F.col("row.id").alias("key"), F.octet_length("whole").cast("long").alias("n_bytes"), zero.alias("n_removed"), zero.alias("n_spans"), F.sha2("whole", 256).alias("kept_sha256"))
+    return hit.unionByName(clean).withColumnRenamed("key", key)
 
 
 def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", least: int = LEAST) -> DataFrame:
-    """docs with repeated bytes cut out of the text; a character that a cut would split stays whole. All rows stay."""
-    own = docs.select(F.col(key).alias("id"), F.coalesce(text, F.lit("")).alias("text"))
+    """docs with repeated bytes cut out of the text; a character that a cut would split stays whole. All rows stay, with
+    all columns; null texts stay null. Rows that share a doc_id, or have none, are documents of their own."""
+    own = keyed(docs, key, text)
     hit, clean = _with_spans(own, repeated_spans(own, least))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in sliced(batches, "text"):
+        for batch in sliced(batches, "whole"):
             out = []
-            for text, spans in zip(*(batch.column(x).to_pylist() for x in ("text", "spans"))):
+            for text, spans in zip(*(batch.column(x).to_pylist() for x in ("whole", "spans"))):
                 data, at, kept = text.encode(), 0, []
                 for b, e in _merged(spans):
                     while b < e and data[b] & 0xC0 == 0x80:
@@ -346,15 +425,12 @@ def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", le
                     kept.append(data[at:b])
                     at = e
                 out.append(b"".join([*kept, data[at:]]).decode())
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(out, pa.string())], ["id", "cut"])
-
-    cut = hit.mapInArrow(kernel, "id long, cut string")
-    texts = written(cut, "cut")
-    ids = texts.select(F.col("id").alias(key))
-    few = ids.count() <= BROADCAST_IDS
-    side = F.broadcast(ids) if few else ids
-    changed = docs.join(side, key, "left_semi").drop(text).join(texts.select(F.col("id").alias(key), F.col("cut").alias(text)), key)
-    return changed.select(docs.columns).unionByName(docs.join(side, key, "left_anti"))
+            yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(out, pa.string())], ["row", "given"])
+
+    hit = hit.select("row", "whole", "spans")
+    cut = hit.mapInArrow(kernel, T.StructType([hit.schema["row"], T.StructField("given", T.StringType())]))
+    rows = cut.unionByName(clean.select("row", "given"))
+    return rows.select([F.col("given").alias(c) if c == text else F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def op9_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
