@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import sliced, vocabulary
+from .common import sliced, vocabulary, written
 from .token_ids import encoder
 
 BLOCK = 64
@@ -34,11 +34,10 @@ def histogram(docs: DataFrame, text: str = "text", model: str | None = None) ->
 def with_suffix_sums(hist: DataFrame) -> DataFrame:
     """Adds docs_ge, tokens_ge (of documents at least so long), docs_le, and tokens_within (all documents cut to n_tokens).
 
-    Sums run within blocks of BLOCK lengths and then over blocks, so that no window holds all lengths. An empty
-    histogram stays empty.
+    The histogram is written first, so that documents are encoded once. Sums run within blocks of BLOCK lengths and then
+    over blocks, so that no window holds all lengths. An empty histogram stays empty.
     """
-    block = F.floor(F.col("n_tokens") / BLOCK)
-    hist = hist.withColumn("block", block)
+    hist = written(hist.withColumn("block", F.floor(F.col("n_tokens") / BLOCK)), "histogram")
     above = Window.orderBy(F.desc("block")).rowsBetween(Window.unboundedPreceding, -1)
     zero = lambda x: F.coalesce(x, F.lit(0).cast("long"))
     blocks = hist.groupBy("block").agg(F.sum("n_docs").alias("d"), F.sum(F.col("n_docs") * F.col("n_tokens")).alias("t"))
