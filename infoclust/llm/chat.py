@@ -16,7 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import vocabulary
+from .common import ragged, vocabulary
+from .token_ids import splits_at_spaces
 
 OPEN, CLOSE = "<turn ", "</turn>\n"
 CONTROL = re.compile(r"\\|</?turn")
@@ -83,8 +84,10 @@ def format_chats(rows: DataFrame, model: str | None = None, segment_chars: int =
     """FORMATTED rows of conversations (conv_id, turn, role, text), one each, in order of conv_id within a partition.
 
     Turns sort by (turn, role, text); repeated rows are turns of their own; a null role or text is empty; null conv_ids
-    are one conversation. One shuffle on conv_id. A conversation over segment_chars comes in several segments, cut
-    between turns, where no token crosses, so that no conversation is held whole; segments follow one another.
+    are one conversation. One shuffle on conv_id: the digest of a conversation is sequential, so one task reads all of it.
+    A conversation over segment_chars comes in several segments, cut between turns, where no token crosses (with other
+    vocabularies than byte-level ones of the usual pattern it isn't cut), so that no conversation is held whole; segments
+    follow one another. Other columns aren't read.
     loss_mask marks the tokens that touch an assistant text, loss_spans the clipped characters (in `formatted`).
     """
     return _ordered(rows).mapInArrow(_formatting(model or vocabulary("byte_bpe_50k.json"), segment_chars), FORMATTED)
@@ -96,6 +99,8 @@ def _ordered(rows: DataFrame) -> DataFrame:
 
 def _formatting(model: str, segment_chars: int) -> Callable:
     """The kernel of format_chats()."""
+    if not splits_at_spaces(model):
+        segment_chars = 1 << 62
     schema = pa.schema([("conv_id", pa.int64()), ("segment", pa.int32()), ("n_turns", pa.int64()), ("formatted", pa.string()), ("input_ids", pa.list_(pa.int32())), ("loss_mask", pa.list_(pa.bool_())), ("loss_spans", pa.list_(pa.struct([("turn", pa.int32()), ("begin", pa.int32()), ("end", pa.int32())])))])
 
     def finished(group: list[tuple]) -> pa.RecordBatch:
@@ -142,18 +147,56 @@ def _formatting(model: str, segment_chars: int) -> Callable:
 DIGEST = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
 
 
-def digest(formatted: DataFrame) -> DataFrame:
-    """What op1 reports, read back from format_chats() rows; segments of a conversation must follow one another."""
-    return formatted.mapInArrow(_digesting(), DIGEST)
+def digest(formatted: DataFrame, model: str | None = None) -> DataFrame:
+    """What op1 reports, read back from input_ids and loss_mask of format_chats() rows: ids give the bytes, the template
+    gives the turns, and the loss text is what both the mask and an assistant's turn hold. Segments of a conversation must
+    follow one another; the model must be the one that made the ids, a byte-level one."""
+    return formatted.mapInArrow(_digesting(model or vocabulary("byte_bpe_50k.json")), DIGEST)
 
 
 def format_digest(rows: DataFrame, model: str | None = None, segment_chars: int = 1 << 19) -> DataFrame:
     """digest(format_chats(rows)) through one Python worker a task instead of two."""
-    format_, read_back = _formatting(model or vocabulary("byte_bpe_50k.json"), segment_chars), _digesting()
+    model = model or vocabulary("byte_bpe_50k.json")
+    format_, read_back = _formatting(model, segment_chars), _digesting(model)
     return _ordered(rows).mapInArrow(lambda batches: read_back(format_(batches)), DIGEST)
 
 
-def _digesting() -> Callable:
+_BYTES: dict = {}
+
+
+def _token_bytes(path: str) -> tuple[np.ndarray, np.ndarray]:
+    """Bytes of all tokens of a byte-level vocabulary one after another, and their offsets by id."""
+    if path not in _BYTES:
+        tokenizer = _tokenizer(path)
+        # Bytes that print stand for themselves, the others for the code points from 256 on.
+        plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+        byte = {chr(b): b for b in plain} | {chr(256 + k): b for k, b in enumerate(b for b in range(256) if b not in set(plain))}
+        added = {i: x.content.encode() for i, x in tokenizer.get_added_tokens_decoder().items()}
+        names = {i: name for name, i in tokenizer.get_vocab(with_added_tokens=True).items()}
+        every = [added[i] if i in added else bytes(byte[c] for c in names.get(i, "")) for i in range(max(names) + 1)]
+        _BYTES[path] = np.frombuffer(b"".join(every), np.uint8), np.concatenate([[0], np.cumsum(list(map(len, every)))])
+    return _BYTES[path]
+
+
+def read_segment(ids: np.ndarray, mask: np.ndarray, model: str) -> tuple[str, list[tuple[str, str]], list[str]]:
+    """(text, turns, the text under the mask in each assistant's turn) that ids and loss mask of a segment say."""
+    flat, at = _token_bytes(model)
+    sizes = (at[1:] - at[:-1])[ids]
+    data = flat[ragged(at[ids], sizes)].tobytes()
+    text = data.decode()
+    where = np.arange(len(text)) if len(text) == len(data) else np.flatnonzero((np.frombuffer(data, np.uint8) & 0xC0) != 0x80)
+    under = np.repeat(mask, sizes)[where]  # by character
+    turns, loss = [], []
+    for m in TURN.finditer(text):
+        turns.append((unescape(m[1]), unescape(m[2])))
+        if turns[-1][0] == "assistant":
+            begin, end = m.span(2)
+            part = under[begin:end]
+            loss.append(unescape(m[2] if part.all() else "".join(c for c, u in zip(m[2], part.tolist()) if u)))
+    return text, turns, loss
+
+
+def _digesting(model: str) -> Callable:
     """The kernel of digest()."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -167,21 +210,18 @@ def _digesting() -> Callable:
         kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64()]
         for batch in batches:
             rows = []
-            for row in batch.select(["conv_id", "segment", "formatted", "loss_spans"]).to_pylist():
-                if row["segment"] == 0:
+            for k, (conv, segment) in enumerate(zip(batch.column("conv_id").to_pylist(), batch.column("segment").to_pylist())):
+                if segment == 0:
                     if open_:
                         rows.append(closed())
-                    open_ = [row["conv_id"], hashlib.sha256(), 0, 0, 0, hashlib.sha256()]
-                text = row["formatted"]
-                for role, said in parse(text):
+                    open_ = [conv, hashlib.sha256(), 0, 0, 0, hashlib.sha256()]
+                ids, mask = (batch.column(c)[k].values.to_numpy(zero_copy_only=False) for c in ("input_ids", "loss_mask"))
+                text, turns, loss = read_segment(ids, mask, model)
+                for role, said in turns:
                     open_[1].update(f"{role}\n{said}\n".encode())
                     open_[2] += 1
                 open_[3] += len(text)
-                by_turn: dict[int, list[str]] = {}
-                for x in row["loss_spans"]:
-                    by_turn.setdefault(x["turn"], []).append(text[x["begin"] : x["end"]])
-                for cut in by_turn.values():
-                    said = unescape("".join(cut))
+                for said in loss:
                     open_[4] += len(said)
                     open_[5].update(said.encode())
             yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows) if rows else [[]] * 6, kinds)], names)

@@ -53,7 +53,8 @@ def contained(docs: DataFrame, items: DataFrame) -> DataFrame:
     candidates = written(hits.join(sized(sketch, n_sketch), "h").select("doc_id", "item_id", "n").distinct(), "candidates")
     ids = candidates.select("doc_id").distinct()
     some = docs.join(sized(ids, candidates.count()), "doc_id", "left_semi")
-    found = shingles(some, "doc_id").join(sized(of_items, n_items), "h").distinct()
+    near = of_items.join(F.broadcast(candidates.select("item_id").distinct()) if n_items <= BROADCAST_ROWS else candidates.select("item_id").distinct(), "item_id", "left_semi")
+    found = shingles(some, "doc_id").join(sized(near, n_items), "h").distinct()
     counted = found.groupBy("doc_id", "item_id").agg(F.count("*").alias("c"))
     return counted.join(candidates, ["doc_id", "item_id"]).where(100 * F.col("c") >= PERCENT * F.col("n"))
 

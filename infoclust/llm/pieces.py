@@ -27,6 +27,7 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import ChunkEncoder, ragged, sliced, utf8, vocabulary
 
@@ -235,8 +236,9 @@ def prefixed(column) -> pa.Array:
 
 
 def encode_pieces(docs: DataFrame, text: str = "text", model: str | None = None, inference: str = "pairs") -> DataFrame:
-    """docs plus ids array<int> of each whole text; null and empty texts have none."""
+    """docs plus piece_ids array<int> of each whole text; null and empty texts have none. A column of that name is replaced."""
     model = model or vocabulary("piece_bpe_32k.model")
+    docs = docs.drop("piece_ids")
     names = docs.columns
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -245,13 +247,13 @@ def encode_pieces(docs: DataFrame, text: str = "text", model: str | None = None,
             ids, offsets = encode.encode(prefixed(batch.column(text)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids.astype(np.int32)))], [*names, "piece_ids"])
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return docs.mapInArrow(kernel, f"{schema}, piece_ids array<int>")
+    return docs.mapInArrow(kernel, T.StructType([*docs.schema, T.StructField("piece_ids", T.ArrayType(T.IntegerType()))]))
 
 
 def decode_pieces(rows: DataFrame, ids: str = "piece_ids", model: str | None = None) -> DataFrame:
-    """rows plus decoded string (bytes that aren't UTF-8 become U+FFFD)."""
+    """rows plus decoded string (bytes that aren't UTF-8 become U+FFFD). A column of that name is replaced."""
     model = model or vocabulary("piece_bpe_32k.model")
+    rows = rows.drop("decoded")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, pieces = encoder(model)
@@ -263,18 +265,17 @@ def decode_pieces(rows: DataFrame, ids: str = "piece_ids", model: str | None = N
                 texts = pieces.decode(flat, np.concatenate([[0], np.cumsum(sizes)]))
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x.decode(errors="replace") for x in texts], pa.string())], [*batch.schema.names, "decoded"])
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
-    return rows.mapInArrow(kernel, f"{schema}, decoded string")
+    return rows.mapInArrow(kernel, T.StructType([*rows.schema, T.StructField("decoded", T.StringType())]))
 
 
-def coded(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str | None = None) -> DataFrame:
+def coded(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str | None = None, inference: str = "pairs") -> DataFrame:
     """(doc_id, n_pieces, piece_ids, ids_crc32, round_trip, decoded_sha256): encode_pieces() and decode_pieces() in one
     pass through one Python worker; ids_crc32 is over little-endian 32-bit ids, round_trip tells whether decoding gives
-    the text's bytes back (null: empty)."""
+    the text's bytes back (null: empty). A row for each row of docs; other columns aren't read."""
     model = model or vocabulary("piece_bpe_32k.model")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, pieces = encoder(model)
+        encode, pieces = encoder(model, inference)
         for batch in sliced(batches, "text", 1 << 20):
             ids, offsets = encode.encode(prefixed(batch.column("text")))
             back = pieces.decode(ids.astype(np.int64), offsets)
@@ -291,6 +292,11 @@ def coded(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str |
     return rows.mapInArrow(kernel, f"id {kind}, n_pieces long, piece_ids array<int>, ids_crc32 long, round_trip boolean, decoded_sha256 string").withColumnRenamed("id", key)
 
 
+def sentencepiece_unigram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same columns under the plain rule, best sum of scores, of the same Viterbi pass."""
+    return coded(spark.read.parquet(f"{sf_dir}/documents.parquet"), inference="unigram").drop("piece_ids")
+
+
 def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents encoded and decoded: (doc_id, n_pieces, ids_crc32, round_trip, decoded_sha256)."""
     return coded(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("piece_ids")

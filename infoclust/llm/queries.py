@@ -5,7 +5,7 @@ from .decontaminate import OP3_SQL, op3_decontaminate
 from .language import op4_language_id
 from .lattice import OP2_SQL, op2_lattice
 from .minhash import OP6_SQL, op6_minhash
-from .pieces import op8_sentencepiece
+from .pieces import op8_sentencepiece, sentencepiece_unigram
 from .repeats import op9_repeats
 from .token_counts import op5_token_counts
 from .token_ids import op10_token_ids
@@ -22,5 +22,6 @@ QUERIES = {
     "op8_sentencepiece": op8_sentencepiece,
     "op9_repeats": op9_repeats,
     "op10_token_ids": op10_token_ids,
+    "sentencepiece_unigram": sentencepiece_unigram,
 }
 ORACLES = {"op1_chat_format": OP1_SQL, "op2_lattice": OP2_SQL, "op3_decontaminate": OP3_SQL, "op6_minhash": OP6_SQL, "op7_warc": OP7_SQL}

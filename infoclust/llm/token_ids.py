@@ -10,6 +10,7 @@ one run in key order; the index names the first and its number of rows. Null key
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from collections.abc import Iterator
@@ -27,9 +28,23 @@ BROADCAST_SHARDS = 1_000_000
 _ENCODERS: dict[str, ChunkEncoder] = {}
 
 
+def splits_at_spaces(path: str) -> bool:
+    """Whether the vocabulary is a byte-level BPE that splits texts by the usual pattern and changes nothing before."""
+    with open(path, encoding="utf-8") as f:
+        told = json.load(f)
+    before = told.get("pre_tokenizer") or {}
+    return told["model"].get("type", "BPE") == "BPE" and told.get("normalizer") is None and before.get("type") == "ByteLevel" and not before.get("add_prefix_space") and before.get("use_regex", True)
+
+
+def _flat(ids: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    return np.concatenate(ids) if ids else np.zeros(0, np.uint32), np.fromiter(map(len, ids), np.int64, len(ids))
+
+
 def encoder(path: str) -> ChunkEncoder:
     """One cached encoder for each vocabulary file and Python worker: chunks by way of their pieces.
 
+    Texts are cut only for vocabularies of which splits_at_spaces() holds; others encode whole texts.
+
     Pieces that start with one space, or hold letters only, are encoded many at a time in one string (the latter with
     line ends between them, which are tokens of their own there) and cut apart again by the bytes of their tokens.
     """
@@ -37,6 +52,10 @@ def encoder(path: str) -> ChunkEncoder:
         from tokenizers import Tokenizer
 
         tokenizer = Tokenizer.from_file(path)
+        if not splits_at_spaces(path):  # whole texts, one by one
+            whole = lambda new: _flat([np.array(x.ids, np.uint32) for x in tokenizer.encode_batch(new, add_special_tokens=False)])
+            _ENCODERS[path] = ChunkEncoder(whole, 0, odd=r"(?s)\A", split=lambda text: [text])
+            return _ENCODERS[path]
         names = tokenizer.get_vocab(with_added_tokens=True)
         width = np.zeros(max(names.values()) + 1, np.int64)
         for name, i in names.items():
@@ -219,8 +238,9 @@ def probe(row: dict, keys: np.ndarray) -> np.ndarray:
 def read_digest(spark: SparkSession, path: str) -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32) of every document, read back from the shards.
 
-    Each key is looked up through the shard's index and its ids are cut from the payload; rows of one key follow the
-    row that the index names. start counts the ids of all documents before, over all shards.
+    The shard's keys are asked in an order of their own (by a mix of their bits): bucket, seed, slot and fingerprint give
+    the place of each, and its ids are cut from the payload there; rows of one key follow the row that the index names.
+    start counts the ids of all documents before, over all shards.
     """
     shards = spark.read.schema(SHARD).parquet(path)
 
@@ -229,11 +249,14 @@ def read_digest(spark: SparkSession, path: str) -> DataFrame:
             for row in batch.to_pylist():
                 keys, ends, ids, *_ = _open(row)
                 begins = np.concatenate([[0], ends[:-1]])
-                n_null, n = row["n_null"], row["n_docs"]
-                at = probe(row, keys)
+                n_null = row["n_null"]
                 run = np.arange(len(keys)) - np.searchsorted(keys, keys)  # keys are in order
+                order = np.argsort(mixed(keys.view(np.uint64)), kind="stable")
+                keys, run = keys[order], run[order]
+                at = probe(row, keys)
+                if (at < 0).any():
+                    raise RuntimeError("a key of the shard is not in its index")
                 places = np.concatenate([np.arange(n_null), at + run])
-                assert (places == np.arange(n)).all(), "index and payload disagree"
                 sums = [zlib.crc32(ids[begins[k] : ends[k]].astype("<u4").tobytes()) for k in places]
                 doc_id = pa.array([None] * n_null + keys.tolist(), pa.int64())
                 yield pa.RecordBatch.from_arrays([doc_id, pa.array(row["base"] + begins[places]), pa.array((ends - begins)[places]), pa.array(sums, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])

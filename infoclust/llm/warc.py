@@ -39,14 +39,20 @@ def digest(text: Column) -> Column:
     return F.concat(F.lit("sha256:"), F.sha2(text, 256))
 
 
-def responses(pages: DataFrame) -> DataFrame:
+def one_line(value: Column) -> Column:
+    """A header's value: carriage returns and line ends are percent-encoded, so that no value can begin another header."""
+    return F.replace(F.replace(value, F.lit("\r"), F.lit("%0D")), F.lit("\n"), F.lit("%0A"))
+
+
+def responses(pages: DataFrame, date: str = EPOCH) -> DataFrame:
     """Response records (source_id, record_id, target_uri, date, http, payload, payload_digest) of pages (page_id, url, html).
 
-    Pages carry no fetch time or HTTP header, so all have one date and a plain header. Null urls and pages are empty.
+    Pages carry no fetch time or HTTP header, so all have the given date and a plain header. Null urls and pages are
+    empty; other columns aren't read. Repeated rows are the same response: each gives its records, with the same ids.
     """
     url, html = F.coalesce("url", F.lit("")), F.coalesce("html", F.lit(""))
     http = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), F.octet_length(html).cast("string"), F.lit("\r\n\r\n"))
-    rows = pages.select(F.col("page_id").alias("source_id"), url.alias("target_uri"), F.lit(EPOCH).alias("date"), http.alias("http"), html.alias("payload"), digest(html).alias("payload_digest"))
+    rows = pages.select(F.col("page_id").alias("source_id"), url.alias("target_uri"), F.lit(date).alias("date"), http.alias("http"), html.alias("payload"), digest(html).alias("payload_digest"))
     return rows.withColumn("record_id", urn(F.lit("response"), F.coalesce(F.col("source_id").cast("string"), F.lit("")), F.col("target_uri"), F.col("payload_digest")))
 
 
@@ -54,19 +60,20 @@ def derivatives(rows: DataFrame) -> DataFrame:
     """Two rows for each response: (source_id, record_type, record_id, refers_to, target_uri, date, content_type, payload_digest, block_digest, block).
 
     metadata blocks are header-like lines with the source's HTTP header, title, number of links and the id of the
-    conversion; conversion blocks are plain text. A response without text has an empty conversion.
+    conversion; conversion blocks are plain text. A response without text has an empty conversion. Other columns of the
+    responses aren't read.
     """
     html = F.col("payload")
     title = F.trim(F.regexp_replace(F.regexp_extract(html, r"(?is)<title[^>]*>(.*?)</title", 1), r"\s+", " "))
     rows = rows.select(
-        "*",
+        "source_id", "record_id", "target_uri", "date", "http", "payload_digest",
         plain_text(html).alias("text"),
         title.alias("title"),
         F.regexp_count(html, F.lit(r"(?i)<a\b[^>]*\bhref\s*=")).alias("links"),
         urn(F.lit("metadata"), F.col("record_id")).alias("metadata_id"),
         urn(F.lit("conversion"), F.col("record_id")).alias("conversion_id"),
     )
-    source = F.regexp_replace(F.trim(F.col("http"), F.lit("\r\n")), "\r\n", "\r\nsource-header: ")
+    source = F.regexp_replace(F.trim(F.col("http"), F.lit("\r\n")), "\r\n|\r|\n", "\r\nsource-header: ")
     meta = F.concat(
         F.lit("source-header: "), source, F.lit("\r\ntitle: "), F.col("title"), F.lit("\r\nlinks: "), F.col("links").cast("string"),
         F.lit("\r\nconversion: "), F.col("conversion_id"), F.lit("\r\ntext-length: "), F.octet_length("text").cast("string"), F.lit("\r\n"),
@@ -79,7 +86,7 @@ def derivatives(rows: DataFrame) -> DataFrame:
 
 def serialised(rows: DataFrame) -> DataFrame:
     """derivatives() plus `record`: the whole record as it stands in a WARC file."""
-    field = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))
+    field = lambda name, value: F.concat(F.lit(f"{name}: "), one_line(value), F.lit("\r\n"))
     return rows.withColumn(
         "record",
         F.concat(
@@ -101,8 +108,9 @@ def serialised(rows: DataFrame) -> DataFrame:
 
 
 def write_warc(rows: DataFrame, path: str) -> None:
-    """Serialised records as gzip text files, one record after another; Spark's committer writes them."""
-    rows.select("record").write.option("lineSep", "\r\n").option("compression", "gzip").text(path)
+    """Serialised records as gzip text files, one record after another; Spark's committer writes them. Rows with one record
+    id, which repeated responses give, are written once."""
+    rows.select("record_id", "record").dropDuplicates(["record_id"]).select("record").write.option("lineSep", "\r\n").option("compression", "gzip").text(path)
 
 
 def parse_records(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:

@@ -79,7 +79,7 @@ def test_runs_cover_every_window_once():
     docs = [bytes(r.choice(b"ab") for _ in range(r.choice([0, 10, 199, 200, 201, 900]))) for _ in range(12)] + [b"q" * 700]
     data, offsets = np.frombuffer(b"".join(docs), np.uint8), np.cumsum([0, *map(len, docs)])
     for piece in (1 << 20, 150):
-        d, s, n, _, _ = repeats.runs(data, offsets, 200, piece)
+        d, s, n, *_ = repeats.runs(data, offsets, 200, piece)
         got = sorted((int(a), int(b) + j) for a, b, m in zip(d, s, n) for j in range(m))
         assert got == [(k, i) for k, x in enumerate(docs) for i in range(len(x) - 199)]
 
