@@ -18,16 +18,15 @@ MIN_SCORE = 0.5
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with a letter and a language that the model is sure of; learns from the documents it is given."""
-    told = language.identify(docs.where("doc_id is not null"))
-    good = told.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("score") >= MIN_SCORE)).select("doc_id").distinct()
-    return docs.join(good, "doc_id", "left_semi").select(docs.columns)
+    """Rows whose text has a letter and a language that the model is sure of, each judged by its own text; learns from the
+    documents it is given. A row without a doc_id is judged like any other."""
+    return language.confident(docs, MIN_SCORE)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the least id of each near-duplicate group (five-word shingles, .8); of repeated rows one stays."""
-    kept = minhash.near_duplicates(docs, k=5, percent=80).where("kept").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(docs.columns)
+    """The document with the least id of each near-duplicate group (five-word shingles, .8); of rows equal in id and text
+    one stays, and all rows without an id."""
+    return minhash.deduplicated(docs, k=5, percent=80)
 
 
 def repeat_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
