@@ -5,9 +5,11 @@ bytes in it with the least hash (leftmost of equals). Equal windows pick equal a
 
 1. One scan cuts each document into runs of windows with one anchor; a run's bytes are its context. Rows (anchor hash,
    context hash) are about 1.5 % of the bytes. Anchors that occur once are gone.
-2. Each context of the other anchors brings its bytes: two of its occurrences if it has several, else the one. They go
-   through a suffix array by groups of one anchor (two-stage sorting: suffixes smaller than their successors are sorted
-   directly, the rest is induced by bucket scans); adjacent suffixes with `least` bytes in common repeat. So every string
+2. Contexts that occur once beside others with their anchor bring their bytes, and so does one occurrence of each of these
+   others. They go through a suffix array by groups of one anchor (two-stage sorting: suffixes smaller than their
+   successors are sorted directly, the rest is induced by bucket scans); adjacent suffixes with `least` bytes in common
+   repeat. A context that occurs several times brings its first and last occurrence: neighbouring ones that lie at the
+   same distance are cut as one stretch, and both texts of a stretch go through a suffix array together. So every string
    that goes was found by suffix order and compared bytes. The other occurrences of a context whose two were found equal
    follow by their key of 128 bits.
 3. An anchor with more than CROWD contexts doesn't go to one task. Its windows are halved by the place of the anchor in
@@ -25,14 +27,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import dropped, joined, mixed, sliced, utf8, written
 from .shingles import BYTE
 
-LEAST, GRAM, CROWD = 200, 64, 1000
+LEAST, GRAM, CROWD, STRETCH = 200, 64, 250, 1 << 16
 STEPS = np.array([0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xCA5A826395121157, 0x7FB5D329728EA185, 0x81DADEF4BC2DD44D, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3], np.uint64)
 BROADCAST_IDS = 2_000_000
 
@@ -201,10 +203,12 @@ def repeated(text: np.ndarray, valid: np.ndarray, least: int = LEAST) -> np.ndar
 
 #: A run of windows of one anchor: document (id, v), first window, windows, bytes to the anchor.
 RUN = "id long, v long, s int, n int, a int, anchor long, context long"
-#: A context with its bytes, in a group g of windows whose anchor is lo to hi bytes in; twice: it stands for several.
-CONTEXT = f"{RUN}, twice boolean, g long, lo int, hi int, bytes binary"
-FOUND = "anchor long, context long, twice boolean, id long, v long, b int, e int, w int"
-_ARROW = {"long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_(), "binary": pa.binary()}
+#: A string with its bytes, in a group g of windows whose anchor is lo to hi bytes in. kind: a context that occurs once,
+#: one that stands for several, one text of a stretch (whose number then is its group).
+CONTEXT = f"{RUN}, kind int, g long, lo int, hi int, bytes binary"
+ONCE, SEVERAL, WHOLE = 0, 1, 2
+FOUND = "g long, kind int, id long, v long, b int, e int, w int"
+_ARROW = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary()}
 
 
 def _batch(schema: str, rows: list[tuple]) -> pa.RecordBatch:
@@ -233,15 +237,15 @@ def run_rows(docs: DataFrame, least: int) -> DataFrame:
 
 
 def cut_contexts(docs: DataFrame, wanted: DataFrame, least: int) -> DataFrame:
-    """CONTEXT rows of wanted (RUN and twice), a group for each anchor. A document's places are gathered beside its text."""
-    places = wanted.groupBy("id", "v").agg(F.collect_list(F.struct("s", "n", "a", "anchor", "context", "twice")).alias("places"))
+    """CONTEXT rows of wanted (RUN, kind and g). A document's places are gathered beside its text."""
+    places = wanted.groupBy("id", "v").agg(F.collect_list(F.struct("s", "n", "a", "anchor", "context", "kind", "g")).alias("places"))
     ids = wanted.select("id", "v").distinct()
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, v, text, own in zip(*(batch.column(x).to_pylist() for x in ("id", "v", "whole", "places"))):
                 data = text.encode()
-                rows = [(i, v, x["s"], x["n"], x["a"], x["anchor"], x["context"], x["twice"], x["anchor"], 0, least - GRAM, data[x["s"] : x["s"] + x["n"] - 1 + least]) for x in own]
+                rows = [(i, v, x["s"], x["n"], x["a"], x["anchor"], x["context"], x["kind"], x["g"], 0, least - GRAM, data[x["s"] : x["s"] + x["n"] - 1 + least]) for x in own]
                 for begin in range(0, len(rows), 4096):
                     yield _batch(CONTEXT, rows[begin : begin + 4096])
 
@@ -258,7 +262,7 @@ def sorted_groups(contexts: DataFrame, least: int, most: int = 1 << 20) -> DataF
     """FOUND spans of CONTEXT rows: repeated windows by suffix order, whole groups, about `most` bytes of them at a time."""
 
     def settle(held: list) -> pa.RecordBatch:
-        ids, vs, starts, counts, anchors, names, twice, texts = zip(*held)
+        groups, ids, vs, starts, counts, kinds, texts = zip(*held)
         text = np.frombuffer(b"\0".join(texts), np.uint8)
         sizes = np.fromiter(map(len, texts), np.int64, len(texts))
         begins = np.cumsum(sizes + 1) - sizes - 1
@@ -267,30 +271,30 @@ def sorted_groups(contexts: DataFrame, least: int, most: int = 1 << 20) -> DataF
         valid[np.repeat(begins - (np.cumsum(counts) - counts), counts) + np.arange(counts.sum())] = True
         found = repeated(text, valid, least)
         k = np.searchsorted(begins, found, "right") - 1
+        keep = np.array(kinds)[k] != SEVERAL  # they were there to be found by others
+        found, k = found[keep], k[keep]
         first = np.flatnonzero(np.concatenate([[True], (found[1:] != found[:-1] + 1) | (k[1:] != k[:-1])])) if len(found) else np.zeros(0, np.int64)
         last = np.concatenate([first[1:], [len(found)]])[: len(first)] - 1
         of = k[first]
         at = np.array(starts)[of] - begins[of]
         b, e = found[first] + at, found[last] + at
-        return pa.RecordBatch.from_arrays(
-            [pa.array(np.array(anchors)[of], pa.int64()), pa.array(np.array(names)[of], pa.int64()), pa.array(np.array(twice)[of], pa.bool_()), pa.array(np.array(ids)[of], pa.int64()), pa.array(np.array(vs)[of], pa.int64()), pa.array(b.astype(np.int32)), pa.array((e + least).astype(np.int32)), pa.array((e - b + 1).astype(np.int32))],
-            [x.split()[0] for x in FOUND.split(", ")],
-        )
+        long, small = (lambda x: pa.array(np.array(x)[of], pa.int64())), (lambda x: pa.array(x.astype(np.int32)))
+        return pa.RecordBatch.from_arrays([long(groups), small(np.array(kinds)[of]), long(ids), long(vs), small(b), small(e + least), small(e - b + 1)], [x.split()[0] for x in FOUND.split(", ")])
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size, group = [], 0, None
         for batch in batches:
-            for g, *row in zip(*(batch.column(x).to_pylist() for x in ("g", "id", "v", "s", "n", "anchor", "context", "twice", "bytes"))):
-                if g != group and size > most:
+            for row in zip(*(batch.column(x).to_pylist() for x in ("g", "id", "v", "s", "n", "kind", "bytes"))):
+                if row[0] != group and size > most:
                     yield settle(held)
                     held, size = [], 0
-                group = g
+                group = row[0]
                 held.append(row)
                 size += len(row[-1])
         if held:
             yield settle(held)
 
-    return contexts.select("g", "id", "v", "s", "n", "anchor", "context", "twice", "bytes").repartition("g").sortWithinPartitions("g").mapInArrow(kernel, FOUND)
+    return contexts.select("g", "id", "v", "s", "n", "kind", "bytes").repartition("g").sortWithinPartitions("g").mapInArrow(kernel, FOUND)
 
 
 def halved(contexts: DataFrame, least: int) -> DataFrame:
@@ -300,14 +304,14 @@ def halved(contexts: DataFrame, least: int) -> DataFrame:
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for i, v, s, n, a, anchor, context, twice, _, lo, hi, data in zip(*(batch.column(x.split()[0]).to_pylist() for x in CONTEXT.split(", "))):
+            for i, v, s, n, a, anchor, context, kind, _, lo, hi, data in zip(*(batch.column(x.split()[0]).to_pylist() for x in CONTEXT.split(", "))):
                 middle = (lo + hi) // 2
                 for low, high in ((lo, middle), (middle + 1, hi)):
                     first, last = max(0, a - high), min(n - 1, a - low)  # windows whose anchor is low to high bytes in
                     if low <= high and first <= last:
                         own, to = data[first : last + least], a - first
                         name = hashlib.blake2b(own[to - low : to + least - high] + b"%d %d %d" % (anchor, low, high), digest_size=8).digest()
-                        rows.append((i, v, s + first, last - first + 1, to, anchor, context, twice, int.from_bytes(name, "little", signed=True), low, high, own))
+                        rows.append((i, v, s + first, last - first + 1, to, anchor, context, kind, int.from_bytes(name, "little", signed=True), low, high, own))
             for begin in range(0, len(rows), 4096):
                 yield _batch(CONTEXT, rows[begin : begin + 4096])
 
@@ -327,13 +331,25 @@ def crowded_groups(contexts: DataFrame, least: int) -> DataFrame:
         equal = held.where(~few & (F.col("lo") == F.col("hi"))).drop("c")
         if not equal.isEmpty():
             twice = written(equal.groupBy("g", "bytes").agg(F.count("*").alias("c")).where("c > 1"), "equal")
-            some = some.unionByName(joined(equal, twice, ["g", "bytes"]).select("anchor", "context", "twice", "id", "v", F.col("s").alias("b"), (F.col("s") + least).cast("int").alias("e"), F.lit(1).cast("int").alias("w")))
+            some = some.unionByName(joined(equal, twice, ["g", "bytes"]).where(F.col("kind") == ONCE).select("g", "kind", "id", "v", F.col("s").alias("b"), (F.col("s") + least).cast("int").alias("e"), F.lit(1).cast("int").alias("w")))
         some = written(some, "found")
         found = some if found is None else found.unionByName(some)
         contexts = held.where(~few & (F.col("lo") < F.col("hi")))
     return found
 
 
+def stretches(classes: DataFrame) -> DataFrame:
+    """(anchor, context, c, g, first, last): contexts that occur several times, with the number of their stretch: contexts
+    that follow one another in the document of their first occurrence and, at the same distance, in that of their last,
+    up to STRETCH windows."""
+    rows = classes.where("c > 1").withColumn("part", F.floor(F.col("first.s") / STRETCH))
+    way = ["first.id", "first.v", "last.id", "last.v", F.col("last.s") - F.col("first.s"), "part"]
+    along = Window.partitionBy(*way).orderBy("first.s")
+    fresh = F.when(F.lag(F.col("first.s") + F.col("first.n")).over(along) == F.col("first.s"), F.lit(None)).otherwise(F.col("first.s"))
+    head = F.last(fresh, ignorenulls=True).over(along.rowsBetween(Window.unboundedPreceding, 0))
+    return rows.select("anchor", "context", "c", F.xxhash64(*way[:5], head).alias("g"), "first", "last")
+
+
 def repeated_spans(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """(id, v, spans array<struct<b, e>>) of keyed documents: bytes covered by repeated windows, not merged."""
     rows = written(run_rows(docs, least), "runs")
@@ -342,10 +358,14 @@ def repeated_spans(docs: DataFrame, least: int = LEAST) -> DataFrame:
     dropped(rows, multi)
     place = F.struct("id", "v", "s", "n", "a")
     classes = written(both.groupBy("anchor", "context").agg(F.count("*").alias("c"), F.min(place).alias("first"), F.max(place).alias("last")), "contexts")
-    several = F.col("c") > 1
-    groups = written(classes.groupBy("anchor").agg(F.sum(F.least("c", F.lit(2))).alias("m"), F.count("*").alias("c")), "groups")
-    reps = joined(classes.withColumnRenamed("c", "times"), groups, ["anchor"]).select("anchor", "context", (F.col("times") > 1).alias("twice"), "m", F.explode(F.when(F.col("times") > 1, F.array("first", "last")).otherwise(F.array("first"))).alias("p"))
-    wanted = written(reps.select("p.*", "anchor", "context", "twice", (F.col("m") > CROWD).alias("crowd")), "wanted")
+    groups = written(classes.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("anchor", F.col("m").alias("c")), "groups")
+    edges = joined(classes.withColumnRenamed("c", "times"), groups, ["anchor"]).select("first.*", "anchor", "context", F.when(F.col("times") > 1, SEVERAL).otherwise(ONCE).alias("kind"), F.col("anchor").alias("g"), (F.col("c") > CROWD).alias("crowd"))
+    along = written(stretches(classes), "along")
+    both_ends = F.explode(F.array("first", "last")).alias("p")
+    pairs = along.groupBy("g").agg(F.min("first").alias("first"), F.min("last").alias("last"), F.sum("first.n").cast("int").alias("n"))
+    pairs = written(pairs, "stretches")
+    whole = pairs.select("g", "n", both_ends).select("p.id", "p.v", "p.s", "n", "p.a", F.col("g").alias("anchor"), F.lit(0).cast("long").alias("context"), F.lit(WHOLE).alias("kind"), "g", F.lit(False).alias("crowd"))
+    wanted = written(edges.unionByName(whole), "wanted")
     dropped(groups)
     found = []
     for crowd, by in ((False, sorted_groups), (True, crowded_groups)):
@@ -354,11 +374,12 @@ def repeated_spans(docs: DataFrame, least: int = LEAST) -> DataFrame:
             found.append(written(by(written(cut_contexts(docs, own, least), "bytes"), least), "spans"))
     none = docs.sparkSession.createDataFrame([], FOUND)
     found = found[0].unionByName(found[1]) if len(found) == 2 else found[0] if found else none
-    # All windows of both occurrences found: the context repeats, wherever it stands.
-    sure = found.where("twice").groupBy("anchor", "context").agg(F.sum("w").alias("w"))
-    sure = written(classes.where(several).join(sure, ["anchor", "context"]).where(F.col("w") >= 2 * F.col("first.n")).select("anchor", "context", "c"), "sure")
+    # All windows of both texts found: the contexts of the stretch repeat, wherever they stand.
+    sure = found.where(F.col("kind") == WHOLE).groupBy("g").agg(F.sum("w").alias("w"))
+    sure = pairs.join(sure, "g").where(F.col("w") >= 2 * F.col("n")).select("g")
+    sure = written(along.join(sure, "g").select("anchor", "context", "c"), "sure")
     inside = joined(both, sure, ["anchor", "context"]).select("id", "v", F.col("s").alias("b"), (F.col("s") + F.col("n") - 1 + least).alias("e"))
-    spans = inside.unionByName(found.where("not twice").select("id", "v", "b", "e"))
+    spans = inside.unionByName(found.where(F.col("kind") == ONCE).select("id", "v", "b", "e"))
     return spans.groupBy("id", "v").agg(F.collect_list(F.struct("b", "e")).alias("spans"))
 
 
