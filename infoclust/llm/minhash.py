@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from .common import components, dropped, joined, mixed, sliced, written
 from .shingles import sets
 
-BANDS, ROWS, BLOCK, PIECE, BYTES = 24, 4, 256, 256, 16 << 20
+BANDS, ROWS, BLOCK, PIECE, BYTES = 24, 4, 256, 64, 16 << 20
 _RNG = np.random.default_rng(977)
 A = _RNG.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 B = _RNG.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64)
