@@ -169,12 +169,16 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.98, key: str = "vec_id",
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, held = None, []
 
-        def settle() -> pa.RecordBatch:
+        def settle() -> pa.RecordBatch | None:
             x, home, asks, c, v, place = zip(*held)
+            unit, x = _unit(np.stack(v)), np.array(x)
+            p, q = np.flatnonzero(asks), np.flatnonzero(home)
+            if not ((unit[p] @ unit[q].T >= cosine) & (x[p, None] != x[q])).any():
+                return None
             names, at = np.unique(x, return_inverse=True)  # a vector may stand on both sides
             first = np.unique(at, return_index=True)[1]
             c = np.array(c)[first]
-            v, place = _unit(np.stack([v[k] for k in first])), np.stack([place[k] for k in first]).reshape(len(first), TABLES, -1)
+            v, place = unit[first], np.stack([place[k] for k in first]).reshape(len(first), TABLES, -1)
             home, asks = np.unique(at[np.array(home)]), np.unique(at[np.array(asks)])
             links, to, low = np.zeros(len(names), np.int64), [], []
             at_home = place[:, key[1], 0] == key[3]
@@ -201,12 +205,12 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.98, key: str = "vec_id",
             lists, places_ = ([np.asarray(x) for x in np.split(column.flatten().to_numpy(zero_copy_only=False), np.cumsum(pa.compute.list_value_length(column).to_numpy(zero_copy_only=False))[:-1])] if batch.num_rows else [] for column in (batch.column("v"), batch.column("cells")))
             for *k, x, home, asks, c, v, place in zip(*(batch.column(n).to_pylist() for n in ("label", "t", "dims", "cell", "i", "j", "x", "home", "asks", "c")), lists, places_):
                 if k != key:
-                    if len(held) > 1:
-                        yield settle()
+                    if len(held) > 1 and (told := settle()):
+                        yield told
                     key, held = k, []
                 held.append((x, home, asks, c, v, place))
-        if len(held) > 1:
-            yield settle()
+        if len(held) > 1 and (told := settle()):
+            yield told
 
     keys = [*at, "i", "j"]
     found = written(blocks.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(verify, "x long, low long, links long"), "found")
