@@ -13,8 +13,8 @@ bytes in it with the least hash (leftmost of equals). Equal windows pick equal a
    that goes was found by suffix order and compared bytes. The other occurrences of a context whose two were found equal
    follow by their key of 128 bits.
 3. An anchor with more than CROWD contexts doesn't go to one task. Its windows are halved by the place of the anchor in
-   them; the bytes that all windows of a half share, beside the anchor, split the group. Halving goes on where a group is
-   still crowded; where one place is left, a group's windows are equal whole strings and are counted as such.
+   them; the bytes that all windows of a half share, beside the anchor, split the group, and equal strings of a half are
+   found at once by their bytes. Halving goes on where a group is still crowded.
 
 Bytes are judged on the input; matches never cross documents. Documents go by id and a hash of their text, so rows that
 share an id may hold different texts, and a null id is an id.
@@ -34,7 +34,7 @@ from pyspark.sql import types as T
 from .common import dropped, joined, mixed, sliced, utf8, written
 from .shingles import BYTE
 
-LEAST, GRAM, CROWD, STRETCH = 200, 64, 250, 1 << 16
+LEAST, GRAM, CROWD, STRETCH = 200, 64, 1000, 1 << 16
 STEPS = np.array([0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xCA5A826395121157, 0x7FB5D329728EA185, 0x81DADEF4BC2DD44D, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3], np.uint64)
 BROADCAST_IDS = 2_000_000
 
@@ -100,9 +100,9 @@ def runs(data: np.ndarray, offsets: np.ndarray, least: int = LEAST, piece: int =
 def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
     """Suffixes of a byte text in the order of their first `depth` bytes at least, by two-stage sorting.
 
-    Stage one sorts the suffixes that are smaller than their successors: by eight bytes at a time, groups that are
-    equal so far being sorted on, until `depth` bytes are seen; a group whose members agree in all of them, by hash, is
-    done. Stage two scans the buckets of first bytes in order: each suffix in place puts the one before it, if that is
+    Stage one sorts the suffixes that are smaller than their successors: by seven bytes at a time, groups that are equal
+    so far being sorted on, until `depth` bytes are seen; what all of a group have in common, by hashes of twice, four
+    times, ... as many bytes, is passed over. Stage two scans the buckets of first bytes in order: each suffix in place puts the one before it, if that is
     larger than its successor, at the next place at its bucket's front.
     """
     n = len(text)
@@ -115,38 +115,44 @@ def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
     inside = nearest < len(change)
     at = change[nearest[inside]]
     small[inside] = text[at] < text[at + 1]
-    wide = np.zeros(n + depth + 16, np.uint64)
+    wide = np.zeros(n + 4 * depth + 64, np.uint64)
     wide[:n] = text.astype(np.uint64) + np.uint64(1)  # 0 stands for the end; nine bits a byte, seven bytes a word
     pair = wide[:-1] << np.uint64(9) | wide[1:]
     four = pair[:-2] << np.uint64(18) | pair[2:]
     word = four[:-3] << np.uint64(27) | (four[3:] & np.uint64((1 << 27) - 1))  # seven bytes
-    tail = wide * STEPS[0]
-    size = 1
-    while size < depth:
-        step = min(size, depth - size)
-        tail = mixed(tail[:-step] * STEPS[1] + tail[step:] * STEPS[2]) if step == size else mixed(tail[:-step] * STEPS[3] + tail[step:])
-        size += step
+    longer, size = [], 7  # hashes of 14, 28, 56, ... bytes
+    while 2 * size < depth:
+        last = longer[-1][1] if longer else word
+        longer.append((2 * size, mixed(last[:-size] * STEPS[1] + last[size:] * STEPS[2])))
+        size *= 2
     own = np.flatnonzero(small)
     own = own[np.argsort(word[own], kind="stable")]
     group = np.cumsum(np.concatenate([[0], (word[own][1:] != word[own][:-1]).astype(np.int64)])) if len(own) else np.zeros(0, np.int64)
-    seen = 7
+    seen = np.full(len(own), 7)
     todo = np.arange(len(own))
-    while seen < depth and len(todo):
+    while len(todo):
         g = group[todo]
         edge = np.flatnonzero(np.concatenate([[True], g[1:] != g[:-1]]))
         length = np.diff(np.concatenate([edge, [len(g)]]))
-        t = tail[own[todo]]
-        same = np.minimum.reduceat(t, edge) == np.maximum.reduceat(t, edge)
-        todo = todo[np.repeat((length > 1) & ~same, length)]
+        todo, length = todo[np.repeat(length > 1, length)], length[length > 1]
         if not len(todo):
             break
-        g, w = group[todo], word[own[todo] + seen]
-        order = np.lexsort((w, g))
-        own[todo] = own[todo][order]
+        edge = np.cumsum(length) - length
+        at, q = own[todo], seen[todo[edge]]
+        for size, table in reversed(longer):  # what a whole group has in common is passed over
+            x = table[at + np.repeat(q, length)]
+            q = q + np.where((np.minimum.reduceat(x, edge) == np.maximum.reduceat(x, edge)) & (q < depth), size, 0)
+        on = q < depth
+        keep = np.repeat(on, length)
+        todo, at, q, length = todo[keep], at[keep], q[on], length[on]
+        if not len(todo):
+            break
+        w, number = word[at + np.repeat(q, length)], np.repeat(np.arange(len(length)), length)
+        order = np.lexsort((w, number))
+        own[todo] = at[order]
         w = w[order]
-        fresh = np.concatenate([[True], (g[1:] != g[:-1]) | (w[1:] != w[:-1])])
-        group[todo] = todo[fresh][np.cumsum(fresh) - 1] + len(own) * (1 + seen)  # new names, in order within
-        seen += 7
+        group[todo] = np.cumsum(np.concatenate([[True], (number[1:] != number[:-1]) | (w[1:] != w[:-1])]))
+        seen[todo] = np.repeat(q + 7, length)
     # Stage two.
     counts = np.bincount(text, minlength=256)
     smalls = np.bincount(text[own], minlength=256)
@@ -180,18 +186,18 @@ def _induce(text: np.ndarray, small: np.ndarray, front: list, done: np.ndarray)
 
 
 def repeated(text: np.ndarray, valid: np.ndarray, least: int = LEAST) -> np.ndarray:
-    """Of the places where valid is set, those whose `least` bytes start at another valid place too."""
+    """(least: 8 bytes or more) Of the places where valid is set, those whose `least` bytes start at another valid place too."""
     order = suffix_array(text, least)
     order = order[valid[order]]
     if len(order) < 2:
         return np.zeros(0, np.int64)
     a, b = order[:-1], order[1:]
     live = np.arange(len(a))
-    for k in range(0, least, 8):  # the common prefix of neighbours, as far as it matters
-        for i in range(k, min(k + 8, least)):
-            live = live[text[a[live] + i] == text[b[live] + i]]
-        if not len(live):
-            break
+    wide = np.concatenate([text, np.zeros(8, np.uint8)]).astype(np.uint64)
+    for k in (1, 2, 4):
+        wide = wide[:-k] << np.uint64(8 * k) | wide[k:]  # eight bytes from each place on
+    for k in [*range(0, least - 7, 8), least - 8]:  # the common prefix of neighbours, as far as it matters
+        live = live[wide[a[live] + k] == wide[b[live] + k]]
     out = np.zeros(len(text), bool)
     out[a[live]] = True
     out[b[live]] = True
@@ -318,24 +324,27 @@ def halved(contexts: DataFrame, least: int) -> DataFrame:
     return contexts.select([x.split()[0] for x in CONTEXT.split(", ")]).mapInArrow(kernel, CONTEXT)
 
 
-def crowded_groups(contexts: DataFrame, least: int) -> DataFrame:
-    """FOUND spans of crowded groups: halved until at most CROWD contexts share a group, or the group is one string."""
-    found = None
+def thinned(contexts: DataFrame, least: int) -> tuple[list[DataFrame], list[DataFrame]]:
+    """(FOUND spans, CONTEXT rows in groups of at most CROWD) of crowded groups: halved until few enough share a group.
+
+    Strings of a half that are equal, byte by byte, repeat in all their windows; one of them stays for others to be found
+    by. Eight rounds at most, as a window has least - GRAM + 1 places for the anchor.
+    """
+    spans, ready = [], []
+    rest = [x.split()[0] for x in CONTEXT.split(", ") if x.split()[0] not in ("g", "bytes")]
     while not contexts.isEmpty():
         halves = written(halved(contexts, least), "halves")
-        counts = written(halves.groupBy("g").agg(F.count("*").alias("c")).where("c > 1"), "counts")
-        held = written(joined(halves, counts, ["g"]), "held")
-        dropped(halves, counts)
-        few = F.col("c") <= CROWD
-        some = sorted_groups(held.where(few), least)
-        equal = held.where(~few & (F.col("lo") == F.col("hi"))).drop("c")
-        if not equal.isEmpty():
-            twice = written(equal.groupBy("g", "bytes").agg(F.count("*").alias("c")).where("c > 1"), "equal")
-            some = some.unionByName(joined(equal, twice, ["g", "bytes"]).where(F.col("kind") == ONCE).select("g", "kind", "id", "v", F.col("s").alias("b"), (F.col("s") + least).cast("int").alias("e"), F.lit(1).cast("int").alias("w")))
-        some = written(some, "found")
-        found = some if found is None else found.unionByName(some)
-        contexts = held.where(~few & (F.col("lo") < F.col("hi")))
-    return found
+        classes = written(halves.groupBy("g", "bytes").agg(F.count("*").alias("c"), F.min(F.struct(*rest)).alias("r")), "classes")
+        equal = joined(halves, classes.where("c > 1").select("g", "bytes", "c"), ["g", "bytes"]).where(F.col("kind") == ONCE)
+        spans.append(written(equal.select("g", "kind", "id", "v", F.col("s").alias("b"), (F.col("s") + F.col("n") - 1 + least).cast("int").alias("e"), F.col("n").alias("w")), "equal"))
+        one = classes.select("r.*", "g", "bytes", F.col("c").alias("times"))
+        one = one.withColumn("kind", F.when(F.col("times") > 1, SEVERAL).otherwise(F.col("kind"))).drop("times")
+        counts = written(one.groupBy("g").agg(F.count("*").alias("c")).where("c > 1"), "counts")
+        held = written(joined(one, counts, ["g"]), "held")
+        dropped(halves, classes, counts)
+        ready.append(held.where(F.col("c") <= CROWD).drop("c"))
+        contexts = held.where(F.col("c") > CROWD).drop("c")
+    return spans, ready
 
 
 def stretches(classes: DataFrame) -> DataFrame:
@@ -367,13 +376,17 @@ def repeated_spans(docs: DataFrame, least: int = LEAST) -> DataFrame:
     whole = pairs.select("g", "n", both_ends).select("p.id", "p.v", "p.s", "n", "p.a", F.col("g").alias("anchor"), F.lit(0).cast("long").alias("context"), F.lit(WHOLE).alias("kind"), "g", F.lit(False).alias("crowd"))
     wanted = written(edges.unionByName(whole), "wanted")
     dropped(groups)
-    found = []
-    for crowd, by in ((False, sorted_groups), (True, crowded_groups)):
-        own = wanted.where(F.col("crowd") == crowd)
-        if not own.isEmpty():
-            found.append(written(by(written(cut_contexts(docs, own, least), "bytes"), least), "spans"))
-    none = docs.sparkSession.createDataFrame([], FOUND)
-    found = found[0].unionByName(found[1]) if len(found) == 2 else found[0] if found else none
+    spans, strings = [], [written(cut_contexts(docs, wanted.where("not crowd"), least), "bytes")]
+    crowd = wanted.where("crowd")
+    if not crowd.isEmpty():
+        spans, ready = thinned(written(cut_contexts(docs, crowd, least), "crowd"), least)
+        strings += ready
+    every = strings[0]
+    for x in strings[1:]:
+        every = every.unionByName(x)
+    found = written(sorted_groups(every, least), "spans")
+    for x in spans:
+        found = found.unionByName(x)
     # All windows of both texts found: the contexts of the stretch repeat, wherever they stand.
     sure = found.where(F.col("kind") == WHOLE).groupBy("g").agg(F.sum("w").alias("w"))
     sure = pairs.join(sure, "g").where(F.col("w") >= 2 * F.col("n")).select("g")
