@@ -16,7 +16,7 @@ from .info import pairwise_loss
 from .summary import Local, to_long
 
 MERGES = "step int, left long, right long, loss double, cum_loss double, k_after int, w_parent double"
-MAX_LOCAL = 8000
+MAX_LOCAL = 10_000
 #: Losses that agree to so many decimals are equal; sums of large counts carry no more.
 DIGITS = 6
 

@@ -14,52 +14,71 @@ from infoclust.functions import xlog2x
 from .encode import long_mass
 from .summary import h
 
-#: Representatives go to every executor up to so many (cid, vid) cells; beyond, assignment is a join.
+#: Representatives go to every executor as a dense matrix of at most so many cells (8 bytes each); beyond, assignment is a join.
 MAX_CELLS = 20_000_000
 
 
+def _dense(reps: DataFrame) -> int:
+    """Cells of the matrix of representatives."""
+    return int(reps.agg(F.count_distinct("vid") * F.count_distinct("cid")).first()[0] or 0)
+
+
 def assign(enc: DataFrame, reps: DataFrame, engine: str = "auto", metric: str = "loss") -> DataFrame:
     """(tid, cid, loss) of (tid, vids, w) and long representatives (cid, vid, mass); ties go to the lowest cid.
 
     'broadcast' keeps a matrix of representatives in each task and shuffles nothing; 'shuffle' joins on vid. 'auto' counts
-    cells first. metric 'kl' takes the divergence of the tuple from the representative instead of the merge loss.
-    A tuple none of whose values is known has the mass-only loss; it goes to the lightest representative.
+    the matrix's cells first. metric 'kl' takes the divergence of the tuple from the representative instead of the merge
+    loss. A tuple without values, or none of whose values is known, has the mass-only loss; it goes to the lightest
+    representative. Without representatives no tuple is assigned.
     """
     if engine == "auto":
-        engine = "broadcast" if reps.count() <= MAX_CELLS else "shuffle"
+        engine = "broadcast" if metric != "loss" or _dense(reps) <= MAX_CELLS else "shuffle"
     if engine == "shuffle":
+        if metric != "loss":
+            raise ValueError("the join knows the merge loss only")
         return _by_join(enc, reps)
-    cells = reps.select("cid", "vid", "mass").toArrow()
-    cids, row = np.unique(cells["cid"].to_numpy(), return_inverse=True)
+    return _by_matrix(enc, reps.withColumn("k", F.lit(0)), metric).select("tid", "cid", "loss")
+
+
+def _by_matrix(enc: DataFrame, reps: DataFrame, metric: str = "loss") -> DataFrame:
+    """(tid, k, cid, loss): the best representative of each k, all in one scan."""
+    cells = reps.select("k", "cid", "vid", "mass").toArrow()
+    if not cells.num_rows:
+        return enc.sparkSession.createDataFrame([], "tid long, k int, cid long, loss double")
+    names, row = np.unique(np.stack([cells["k"].to_numpy(), cells["cid"].to_numpy()], 1), axis=0, return_inverse=True)
     vids, column = np.unique(cells["vid"].to_numpy(), return_inverse=True)
-    m = np.zeros((len(vids) + 1, len(cids)))
-    np.add.at(m, (column, row), cells["mass"].to_numpy())
-    shared = enc.sparkSession.sparkContext.broadcast((cids, vids, m, m.sum(0)))
+    m = np.zeros((len(vids) + 1, len(names)))
+    np.add.at(m, (column, row.ravel()), cells["mass"].to_numpy())
+    shared = enc.sparkSession.sparkContext.broadcast((names, vids, m, m.sum(0)))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cids, vids, m, w = shared.value
+        names, vids, m, w = shared.value
+        sizes_k, begins = np.unique(names[:, 0], return_index=True)
         for batch in batches:
             for part in (batch.slice(k, 4096) for k in range(0, batch.num_rows, 4096)):
                 lists = part.column("vids")
                 flat = lists.flatten().to_numpy()
-                sizes = np.diff(np.asarray(lists.offsets)) if isinstance(lists, pa.ListArray) else np.array(list(map(len, lists.to_pylist())))
+                sizes = np.fromiter(map(len, lists.to_pylist()), np.int64, len(lists))
                 own = part.column("w").to_numpy()
                 at = np.minimum(np.searchsorted(vids, flat), len(vids) - 1)
                 at = np.where(vids[at] == flat, at, len(vids))
-                x = np.repeat(own / sizes, sizes)[:, None]
+                x = np.repeat(own / np.maximum(sizes, 1), sizes)[:, None]
                 known = m[at]
-                starts = np.cumsum(sizes) - sizes
                 if metric == "kl":
-                    p = np.repeat(1 / sizes, sizes)[:, None]
+                    p = np.repeat(1 / np.maximum(sizes, 1), sizes)[:, None]
                     term = np.where(known > 0, p * np.log2(p * w / np.where(known > 0, known, 1)), np.inf)
-                    cost = np.add.reduceat(term, starts)
                 else:
                     term = np.where(known > 0, h(known + x) - h(known) - h(x), 0.0)
-                    cost = h(w + own[:, None]) - h(w) - h(own)[:, None] - np.add.reduceat(term, starts)
-                best = np.round(cost, 9).argmin(1)
-                yield pa.RecordBatch.from_arrays([part.column("tid"), pa.array(cids[best]), pa.array(cost[np.arange(len(best)), best])], ["tid", "cid", "loss"])
+                sums = np.zeros((len(sizes), len(w)))
+                full = sizes > 0
+                if full.any():
+                    sums[full] = np.add.reduceat(term, (np.cumsum(sizes) - sizes)[full])
+                cost = sums if metric == "kl" else h(w + own[:, None]) - h(w) - h(own)[:, None] - sums
+                for k, begin, end in zip(sizes_k, begins, [*begins[1:], len(names)]):
+                    best = begin + np.round(cost[:, begin:end], 9).argmin(1)
+                    yield pa.RecordBatch.from_arrays([part.column("tid"), pa.array(np.full(len(best), k, np.int32)), pa.array(names[best, 1]), pa.array(cost[np.arange(len(best)), best])], ["tid", "k", "cid", "loss"])
 
-    return enc.select("tid", "vids", "w").mapInArrow(kernel, "tid long, cid long, loss double")
+    return enc.select("tid", "vids", "w").mapInArrow(kernel, "tid long, k int, cid long, loss double")
 
 
 def _by_join(enc: DataFrame, reps: DataFrame) -> DataFrame:
@@ -72,21 +91,24 @@ def _by_join(enc: DataFrame, reps: DataFrame) -> DataFrame:
 
 
 def assign_many(enc: DataFrame, reps: DataFrame) -> DataFrame:
-    """(tid, k, cid, loss) for representatives (k, cid, vid, mass) of several sizes: one scan for each size of a broadcast matrix."""
-    sizes = [r[0] for r in reps.select("k").distinct().orderBy("k").collect()]
+    """(tid, k, cid, loss) for representatives (k, cid, vid, mass) of several sizes: one scan, one matrix for all of them;
+    beyond MAX_CELLS a join for each size."""
+    if _dense(reps.select(F.struct("k", "cid").alias("cid"), "vid")) <= MAX_CELLS:
+        return _by_matrix(enc, reps)
     out = None
-    for k in sizes:
-        own = assign(enc, reps.where(F.col("k") == k).drop("k"), "broadcast").withColumn("k", F.lit(k))
+    for k in [r[0] for r in reps.select("k").distinct().orderBy("k").collect()]:
+        own = _by_join(enc, reps.where(F.col("k") == k).drop("k")).withColumn("k", F.lit(k))
         out = own if out is None else out.unionByName(own)
     return out.select("tid", "k", "cid", "loss")
 
 
-def inherit(enc: DataFrame, summaries: DataFrame, cuts: DataFrame) -> DataFrame:
-    """(tid, cid): without Phase 3, a tuple takes the cluster of the leaf it is nearest to."""
-    from .summary import to_long
+def inherit(places: DataFrame, leaves: DataFrame, cuts: DataFrame) -> DataFrame:
+    """(tid, cid): without Phase 3, a tuple takes the cluster of the leaf it went to; places (tid, part, leaf) and leaves
+    from summarize(members=True), cuts (leaf, cid) by the leaves' numbers."""
+    from .summarize import numbered_leaves
 
-    near = assign(enc, to_long(summaries))
-    return near.select("tid", F.col("cid").alias("leaf")).join(F.broadcast(cuts.select("leaf", "cid")), "leaf").select("tid", "cid")
+    of = numbered_leaves(leaves).select("part", F.col("leaf").alias("l"), F.col("cid").alias("leaf")).join(cuts.select("leaf", "cid"), "leaf")
+    return places.join(F.broadcast(of.select("part", F.col("l").alias("leaf"), "cid")), ["part", "leaf"]).select("tid", "cid")
 
 
 def refine(enc: DataFrame, reps: DataFrame, rounds: int = 3) -> tuple[DataFrame, DataFrame]:

@@ -12,10 +12,13 @@ from .summary import h
 
 
 class Node:
-    __slots__ = ("m", "w", "n", "children")
+    __slots__ = ("m", "w", "n", "children", "label", "d", "stale")
 
     def __init__(self, b: int, columns: int, leaf: bool):
         self.m, self.w, self.n = np.zeros((b + 1, columns)), np.zeros(b + 1), 0
+        self.label = np.full(b + 1, -1)  # of leaf entries: names that outlive moves and merges
+        self.d: np.ndarray | None = None  # losses of pairs, but for stale rows
+        self.stale: set[int] = set()
         self.children: list[Node] | None = None if leaf else []
 
 
@@ -29,7 +32,8 @@ class SummaryTree:
         self.index: dict[int, int] = {}
         self.columns = 64
         self.root = Node(branching, self.columns, True)
-        self.stats = {"nodes": 1, "height": 1, "splits": 0, "distances": 0, "absorbed": 0, "fused": 0, "inserted": 0, "max_loss": 0.0}
+        self.stats = {"nodes": 1, "height": 1, "splits": 0, "distances": 0, "absorbed": 0, "fused": 0, "inserted": 0, "mass": 0.0, "max_loss": 0.0}
+        self.became: list[int] = []  # the label that each label was merged into, or itself
 
     # --- values ---
 
@@ -53,45 +57,61 @@ class SummaryTree:
         return h(own + w) - h(own) - h(np.float64(w)) - shared
 
     def pairs(self, node: Node) -> np.ndarray:
-        """Losses of all pairs of a node's entries; infinite on the diagonal."""
+        """Losses of all pairs of a node's entries; infinite on the diagonal. Only rows that changed are computed anew."""
         m, w, n = self.widened(node)[: node.n], node.w[: node.n], node.n
-        self.stats["distances"] += n * (n - 1) // 2
-        out = np.full((n, n), np.inf)
-        for i in range(n):
+        if node.d is None or len(node.d) != n:
+            node.d, node.stale = np.full((n, n), np.inf), set(range(n))
+        for i in node.stale:
             own = np.flatnonzero(m[i])
             part = m[:, own]
             shared = np.where(part > 0, h(part + m[i, own]) - h(part) - h(m[i, own]), 0.0).sum(1)
-            out[i] = h(w + w[i]) - h(w) - h(w[i]) - shared
-            out[i, i] = np.inf
-        return out
+            row = h(w + w[i]) - h(w) - h(w[i]) - shared
+            row[i] = np.inf
+            node.d[i], node.d[:, i] = row, row
+        self.stats["distances"] += len(node.stale) * (n - 1)
+        node.stale = set()
+        return node.d
 
     # --- insertion ---
 
-    def insert(self, vids, mass, w: float) -> None:
+    def insert(self, vids, mass, w: float) -> int:
+        """The label of the leaf entry that took the summary."""
         at, mass = self.places(vids), np.asarray(mass, float)
-        self.stats["inserted"] += 1
         path, node = [], self.root
         while node.children is not None:
             k = int(self.losses(node, at, mass, w).argmin())
             path.append((node, k))
             node = node.children[k]
-        self.at_leaf(node, path, at, mass, w)
+        return self.at_leaf(node, path, at, mass, w)
 
     def add(self, node: Node, k: int, at: np.ndarray, mass: np.ndarray, w: float) -> None:
         self.widened(node)[k, at] += mass
         node.w[k] += w
+        node.stale.add(k)
+
+    def fresh(self) -> int:
+        self.became.append(len(self.became))
+        return len(self.became) - 1
+
+    def spent(self) -> bool:
+        """Whether no split can be afforded any more."""
+        return self.budget is not None and self.stats["nodes"] + 1 > self.budget
 
-    def at_leaf(self, leaf: Node, path: list, at: np.ndarray, mass: np.ndarray, w: float) -> None:
+    def at_leaf(self, leaf: Node, path: list, at: np.ndarray, mass: np.ndarray, w: float) -> int:
         split = False
+        self.stats["inserted"] += 1
+        self.stats["mass"] += w
         slack = 1e-9 * max(1.0, self.tau)
         cost = self.losses(leaf, at, mass, w)
         k = int(cost.argmin()) if leaf.n else -1
         if leaf.n and cost[k] <= self.tau + slack:
             self.add(leaf, k, at, mass, w)
+            label = int(leaf.label[k])
             self.stats["absorbed"] += 1
             self.stats["max_loss"] = max(self.stats["max_loss"], float(cost[k]))
         elif leaf.n < self.b or self.affords(path):
             self.add(leaf, leaf.n, at, mass, w)
+            leaf.label[leaf.n] = label = self.fresh()
             leaf.n += 1
             split = leaf.n > self.b
         else:
@@ -101,16 +121,21 @@ class SummaryTree:
             self.stats["max_loss"] = max(self.stats["max_loss"], float(min(low, cost[k])))
             if cost[k] <= low:
                 self.add(leaf, k, at, mass, w)
+                label = int(leaf.label[k])
             else:
                 i, j = sorted(np.unravel_index(int(between.argmin()), between.shape))
                 leaf.m[i] += leaf.m[j]
                 leaf.w[i] += leaf.w[j]
                 leaf.m[j], leaf.w[j] = 0.0, 0.0
+                leaf.stale.add(i)
+                self.became[leaf.label[j]] = int(leaf.label[i])
+                leaf.label[j] = label = self.fresh()
                 self.add(leaf, j, at, mass, w)
         for node, k in path:
             self.add(node, k, at, mass, w)
         if split:
             self.split(leaf, path)
+        return label
 
     def affords(self, path: list) -> bool:
         """Whether the budget holds the new nodes of the whole cascade: the leaf, each full ancestor, a new root."""
@@ -133,11 +158,12 @@ class SummaryTree:
             far = np.where(np.isinf(between), -1.0, between)
             i, j = np.unravel_index(int(far.argmax()), far.shape)
             right = np.array([q != i and (q == j or between[q, j] < between[q, i]) for q in range(node.n)])
-            m, w, children = node.m[: node.n].copy(), node.w[: node.n].copy(), node.children
+            m, w, label, children = node.m[: node.n].copy(), node.w[: node.n].copy(), node.label.copy(), node.children
             other = Node(self.b, self.columns, children is None)
             for part, rows in ((node, np.flatnonzero(~right)), (other, np.flatnonzero(right))):
                 part.m[:], part.w[:] = 0.0, 0.0
                 part.m[: len(rows)], part.w[: len(rows)], part.n = m[rows], w[rows], len(rows)
+                part.label[: len(rows)], part.d = label[rows], None
                 if children is not None:
                     part.children = [children[q] for q in rows]
             if path:
@@ -148,22 +174,30 @@ class SummaryTree:
                 self.stats["nodes"] += 1
                 self.stats["height"] += 1
             self.widened(above)
-            above.m[k], above.w[k] = node.m[: node.n].sum(0), node.w[: node.n].sum()
+            above.m[k], above.w[k], above.d = node.m[: node.n].sum(0), node.w[: node.n].sum(), None
             above.m[above.n], above.w[above.n] = other.m[: other.n].sum(0), other.w[: other.n].sum()
             above.children.append(other)
             above.n += 1
             node = above
 
-    def insert_block(self, vids: np.ndarray, w: np.ndarray) -> None:
-        """Tuples of one arity (rows of vids): all go down against frozen entries; those that a leaf entry takes without
-        a new slot are added at once, the others one by one."""
+    def insert_block(self, vids: np.ndarray, w: np.ndarray) -> np.ndarray:
+        """Labels of tuples of one arity (rows of vids): all go down against frozen entries; those that a leaf entry takes
+        without a new slot are added at once. The others go one by one: from the root, or, once no split can be afforded,
+        into the leaf that they have come to."""
         at = self.places(vids.ravel()).reshape(vids.shape)
         mass = w / vids.shape[1]
+        labels = np.full(len(vids), -1)
         left: list[np.ndarray] = []
         slack = 1e-9 * max(1.0, self.tau)
+        spent = self.spent()
+
+        def added(node: Node, k: int, got: np.ndarray) -> None:
+            np.add.at(self.widened(node), (np.full(at[got].shape, k), at[got]), np.repeat(mass[got][:, None], vids.shape[1], 1))
+            node.w[k] += w[got].sum()
+            node.stale.add(k)
 
-        def down(node: Node, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-            """Taken rows, and the entry of this node that took each."""
+        def down(node: Node, rows: np.ndarray) -> np.ndarray:
+            """The rows that the part of the tree under node took."""
             m = self.widened(node)
             part = m[: node.n][:, at[rows]]  # entries x rows x arity
             x = mass[rows][None, :, None]
@@ -172,32 +206,41 @@ class SummaryTree:
             cost = h(own + w[rows]) - h(own) - h(w[rows]) - shared
             self.stats["distances"] += cost.size
             best = cost.argmin(0)
-            taken, entry = [], []
-            for k in np.unique(best):
-                mine = rows[best == k]
-                if node.children is not None:
-                    got, _ = down(node.children[k], mine)
-                else:
-                    limit = self.tau + slack
-                    if self.budget is not None and node.n == self.b and not self.affords([(node, 0)]):
-                        limit = max(limit, float(self.pairs(node).min()))
-                    got = mine[cost[k, best == k] <= limit]
-                    left.append(mine[cost[k, best == k] > limit])
-                taken.append(got)
-                entry.append(np.full(len(got), k))
-                np.add.at(m, (np.full(at[got].shape, k), at[got]), np.repeat(mass[got][:, None], vids.shape[1], 1))
-                node.w[k] += w[got].sum()
-            return (np.concatenate(taken), np.concatenate(entry)) if taken else (rows[:0], rows[:0])
+            if node.children is not None:
+                took = []
+                for k in np.unique(best):
+                    got = down(node.children[k], rows[best == k])
+                    added(node, k, got)
+                    took.append(got)
+                return np.concatenate(took)
+            limit = self.tau + slack
+            if spent and node.n == self.b:
+                limit = max(limit, float(self.pairs(node).min()))
+            least = cost[best, np.arange(len(rows))]
+            for k in np.unique(best[least <= limit]):
+                got = rows[(best == k) & (least <= limit)]
+                added(node, k, got)
+                labels[got] = node.label[k]
+                self.stats["absorbed"] += len(got)
+                self.stats["inserted"] += len(got)
+                self.stats["mass"] += float(w[got].sum())
+                self.stats["max_loss"] = max(self.stats["max_loss"], float(least[(best == k) & (least <= limit)].max()))
+            others = rows[least > limit]
+            if not spent:
+                left.append(others)
+                return rows[least <= limit]
+            for i in others:
+                labels[i] = self.at_leaf(node, [], at[i], np.full(vids.shape[1], mass[i]), float(w[i]))
+            return rows
 
         if self.root.n:
-            got, _ = down(self.root, np.arange(len(vids)))
-            self.stats["absorbed"] += len(got)
-            self.stats["inserted"] += len(got)
+            down(self.root, np.arange(len(vids)))
             rest = np.sort(np.concatenate(left)) if left else np.zeros(0, np.int64)
         else:
             rest = np.arange(len(vids))
         for i in rest:
-            self.insert(vids[i].tolist(), np.full(vids.shape[1], mass[i]), float(w[i]))
+            labels[i] = self.insert(vids[i].tolist(), np.full(vids.shape[1], mass[i]), float(w[i]))
+        return labels
 
     # --- results ---
 
@@ -219,6 +262,16 @@ class SummaryTree:
                     out.append((float(node.w[k]), names[order].tolist(), node.m[k, order].tolist()))
         return out
 
+    def leaf_of(self, labels: np.ndarray) -> np.ndarray:
+        """Number, in leaves(), of the leaf entry that each label now stands for."""
+        to = np.array(self.became, np.int64)
+        while len(to) and (to[to] != to).any():
+            to = to[to]
+        number = np.full(len(to), -1)
+        own = np.concatenate([x.label[: x.n] for x in self.nodes() if x.children is None])
+        number[own] = np.arange(len(own))
+        return number[to[labels]]
+
     def report(self) -> dict[str, float]:
         every = list(self.nodes())
         leaf = [x for x in every if x.children is None]

@@ -12,9 +12,9 @@ from infoclust.baselines import entropy_sample as es
 from infoclust.baselines import links, propagation
 from infoclust.operators import agglomerate as ga
 from infoclust.operators import measures, values
-from infoclust.operators.assign import inherit
+from infoclust.operators.assign import assign, inherit
 from infoclust.operators.encode import long_values, qualify, qualify_baskets
-from infoclust.operators.summarize import summaries
+from infoclust.operators.summarize import summaries, summarize
 from infoclust.storage import settled
 
 from .pipeline import cluster
@@ -162,11 +162,12 @@ def scale(spark: SparkSession, sizes: list[int], m: int = 10, k: int = 10, **opt
 
 
 def ablation(rel: Relation, k: int, **options) -> DataFrame:
-    """IL with and without the assignment scan."""
-    asg, model = cluster(rel.enc, k, **options)
-    rows = settled(summaries(model.leaves), "summaries")
-    kept = inherit(rel.enc, rows, ga.cut(rows, model.merges, min(k, rows.count())))
-    out = [(name, measures.info_loss(rel.enc, a).first()["loss_pct"]) for name, a in (("assigned", asg), ("inherited", kept))]
+    """IL with and without the assignment scan, over the same leaves: without it, a tuple stays with the leaf it went to."""
+    leaves, places = summarize(rel.enc, members=True, **options)
+    rows = settled(summaries(leaves), "summaries")
+    cuts = ga.cut(rows, ga.agglomerate(rows, engine="auto"), min(k, rows.count()))
+    asg = assign(rel.enc, ga.representatives(rows, cuts).drop("k"))
+    out = [(name, measures.info_loss(rel.enc, a).first()["loss_pct"]) for name, a in (("assigned", asg), ("inherited", inherit(places, leaves, cuts)))]
     return rel.enc.sparkSession.createDataFrame(out, "variant string, il double")
 
 
@@ -181,8 +182,6 @@ def branching(rel: Relation, k: int, sizes: list[int], **options) -> DataFrame:
 
 def growth_in_k(rel: Relation, ks: list[int], **options) -> DataFrame:
     """(k, assign_s, change_pct): seconds of the assignment scan against the smallest k, one merge log for all."""
-    from infoclust.operators.assign import assign
-
     _, model = cluster(rel.enc, sorted(ks), **options)
     rows = []
     for k in sorted(ks):

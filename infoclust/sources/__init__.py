@@ -76,20 +76,19 @@ def hub_edges(pages: DataFrame) -> DataFrame:
     return pages.select(host.alias("src"), F.explode(links).alias("dst")).distinct()
 
 
-def degree_filter(edges: DataFrame, least: int, rounds: int = 20) -> DataFrame:
-    """Edges between sources and targets that keep more than `least` edges each; repeated until nothing changes."""
-    from infoclust.storage import settled
+def degree_filter(edges: DataFrame, least: int) -> DataFrame:
+    """Edges between sources and targets that keep more than `least` edges each; repeated until nothing changes, however
+    many rounds that takes."""
+    from infoclust.storage import settled, unsettled
 
     edges = settled(edges, "edges")
-    before = edges.count()
-    for _ in range(rounds):
+    before, now = -1, edges.count()
+    while now != before:
         for side in ("src", "dst"):
-            edges = edges.join(edges.groupBy(side).count().where(F.col("count") > least).select(side), side, "left_semi")
-        edges = settled(edges.select("src", "dst"), "edges")
-        now = edges.count()
-        if now == before:
-            return edges
-        before = now
+            left = settled(edges.join(edges.groupBy(side).count().where(F.col("count") > least).select(side), side, "left_semi").select("src", "dst"), "edges")
+            unsettled(edges)
+            edges = left
+        before, now = now, edges.count()
     return edges
 
 

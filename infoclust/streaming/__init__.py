@@ -41,9 +41,10 @@ def window_summaries(tuples: DataFrame, length: str = "1 day", late: str = "2 ho
 
 
 def session_summaries(tuples: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
-    """(user_id, start, event_type, n) by session of a user."""
+    """(user_id, start, n, types): events and different event types of each session of a user."""
     rows = tuples.withWatermark("ts", late) if tuples.isStreaming else tuples
-    per = rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"), F.count_distinct("event_type").alias("types") if not tuples.isStreaming else F.approx_count_distinct("event_type").alias("types"))
+    # A set of event types, which are few: the same exact number in a batch and in a stream.
+    per = rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"), F.size(F.collect_set("event_type")).cast("long").alias("types"))
     return per.select("user_id", F.col("w.start").alias("start"), "n", "types")
 
 
