@@ -14,7 +14,7 @@ from infoclust.operators import agglomerate as ga
 from infoclust.operators import measures, values
 from infoclust.operators.assign import assign, inherit
 from infoclust.operators.encode import long_values, qualify, qualify_baskets
-from infoclust.operators.summarize import summaries, summarize
+from infoclust.operators.summarize import node_budget, parse_space, summaries, summarize
 from infoclust.storage import settled
 
 from .pipeline import cluster
@@ -93,11 +93,64 @@ def sweep(rel: Relation, k: int, spaces: list[str | None], phis: list[float], **
     return rel.enc.sparkSession.createDataFrame(rows, "setting string, leaves long, kb double, height double, occupancy double, density double, phase1_s double, phase2_s double, phase3_s double, il double, p double, r double, emin double, cu double")
 
 
-def orders(rel: Relation, k: int, runs: int, s: int, **options) -> DataFrame:
-    """Least, greatest, mean and variance of IL and CU over random orders, of the method and of sampled entropy."""
+#: Up to so many tuples an order is run by one task, and all orders in one job; beyond, each order is a run on all tasks.
+ORDER_TUPLES = 100_000
+
+
+def ordered_runs(enc: DataFrame, k: int, runs: int, s: int, nodes: int, branching: int = 4) -> DataFrame:
+    """(run, algorithm, tid, cid): all three phases over `runs` random orders, a task each, and sampled entropy beside them.
+
+    The same rules as cluster(parallel=False, order_seed=run) and entropy_sample(seed=run, order_seed=run).
+    """
+    import numpy as np
+    import pyarrow as pa
+
+    def kernel(key: tuple, table: pa.Table) -> pa.Table:
+        from infoclust.operators.summary import Local, h
+        from infoclust.operators.tree import SummaryTree
+
+        run = key[0].as_py()
+        table = table.sort_by([("o", "ascending"), ("tid", "ascending")])
+        tids, vids, w = table["tid"].to_pylist(), table["vids"].to_pylist(), table["w"].to_pylist()
+        tree = SummaryTree(branching, 0.0, nodes)
+        for v, x in zip(vids, w):
+            tree.insert(v, [x / len(v)] * len(v), x)
+        leaves = tree.leaves()
+        local = Local([x[1] for x in leaves], [x[2] for x in leaves], [x[0] for x in leaves])
+        size = min(k, len(leaves))
+        log = ga.greedy(Local([x[1] for x in leaves], [x[2] for x in leaves], [x[0] for x in leaves]), np.arange(len(leaves)), size)
+        names = ga.cut_local(range(len(leaves)), [(x[1], x[2]) for x in log], [size])[size]
+        cids = sorted(set(names.values()))
+        reps = np.stack([local.m[[q for q, c in names.items() if c == cid]].sum(0) for cid in cids])
+        total = reps.sum(1)
+        found = []
+        for v, x in zip(vids, w):
+            at = np.searchsorted(local.vids, v)
+            known = reps[:, at]
+            shared = np.where(known > 0, h(known + x / len(v)) - h(known) - h(np.full(known.shape, x / len(v))), 0.0).sum(1)
+            found.append(cids[int(np.round(h(total + x) - h(total) - h(np.float64(x)) - shared, 9).argmin())])
+        some = list(range(len(tids)))[: max(k, s)]  # in the order of the sample's hash, which is that of the run
+        seeds = {tids[some[q]]: vids[some[q]] for q in es.far_seeds([vids[q] for q in some], k)}
+        other = dict(es.placed(zip(tids, vids), seeds))
+        both = (("summary tree", dict(zip(tids, found))), ("sampled entropy", other))
+        return pa.concat_tables(
+            pa.table([pa.array([run] * len(own), pa.int32()), pa.array([name] * len(own), pa.string()), pa.array(list(own), pa.int64()), pa.array(list(own.values()), pa.int64())], names=["run", "algorithm", "tid", "cid"])
+            for name, own in both
+        )
+
+    rows = enc.select("tid", "vids", "w", F.explode(F.sequence(F.lit(0), F.lit(runs - 1))).alias("run")).withColumn("o", F.xxhash64("tid", "run"))
+    return settled(rows.groupBy("run").applyInArrow(kernel, "run int, algorithm string, tid long, cid long"), "runs")
+
+
+def orders(rel: Relation, k: int, runs: int, s: int, space: str) -> DataFrame:
+    """Least, greatest, mean and variance of IL and CU over random orders, of the space-bounded method and of sampled entropy."""
+    if rel.enc.count() <= ORDER_TUPLES:
+        size = 16 * max(1, rel.enc.select(F.explode("vids").alias("v")).agg(F.approx_count_distinct("v")).first()[0])
+        asg = ordered_runs(rel.enc, k, runs, s, node_budget(parse_space(space), size, 4))
+        return measures.run_stats(measures.quality_by_run(rel.enc, rel.cells, asg, ["run", "algorithm"]), "algorithm", ["il", "cu"])
     rows = []
     for seed in range(runs):
-        for name, asg in (("summary tree", cluster(rel.enc, k, order_seed=seed, parallel=False, **options)[0]), ("sampled entropy", es.entropy_sample(rel.enc, k, s, seed, seed))):
+        for name, asg in (("summary tree", cluster(rel.enc, k, order_seed=seed, parallel=False, mode="space", space=space)[0]), ("sampled entropy", es.entropy_sample(rel.enc, k, s, seed, seed))):
             q = quality(rel.enc, rel.cells, asg, rel.labels)
             rows.append((name, q["il"], q["cu"]))
     return measures.run_stats(rel.enc.sparkSession.createDataFrame(rows, "algorithm string, il double, cu double"), "algorithm", ["il", "cu"])
@@ -161,6 +214,17 @@ def scale(spark: SparkSession, sizes: list[int], m: int = 10, k: int = 10, **opt
     return spark.createDataFrame(rows, "n long, m int, k int, total_s double, phase1_s double, phase2_s double, phase3_s double, leaves long, il double, p double, r double, emin double, cu double")
 
 
+def scale_fit(spark: SparkSession, sizes: list[int], settings: dict[str, dict], m: int = 10, k: int = 10) -> DataFrame:
+    """(setting, phase, slope, r2): a line through the seconds of each phase, and of all three, against n."""
+    out = None
+    for name, options in settings.items():
+        rows = settled(scale(spark, sizes, m, k, **options), "scale")
+        for phase in ("phase1_s", "phase2_s", "phase3_s", "total_s"):
+            own = measures.scaling_fit(rows, "n", phase).select(F.lit(name).alias("setting"), F.lit(phase).alias("phase"), "slope", "r2")
+            out = own if out is None else out.unionByName(own)
+    return out
+
+
 def ablation(rel: Relation, k: int, **options) -> DataFrame:
     """IL with and without the assignment scan, over the same leaves: without it, a tuple stays with the leaf it went to."""
     leaves, places = summarize(rel.enc, members=True, **options)

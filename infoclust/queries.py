@@ -523,7 +523,7 @@ def assign_many_k(spark, d):
 
 @query()
 def assign_ablation(spark, d):
-    return workloads.ablation(workloads.planted(spark, 2000), 5, mode="loss", phi=0.75, partitions=4)
+    return workloads.ablation(workloads.planted(spark, 5000), 5, mode="loss", phi=0.75, partitions=4)
 
 
 # --- values ---------------------------------------------------------------------------------------------------
@@ -843,7 +843,7 @@ def value_quality_words(spark, d):
 
 @query()
 def scale_planted(spark, d):
-    return workloads.scale(spark, [50_000, 100_000, 500_000, 1_000_000], k=10, mode="space", space="256KB", partitions=8, block=True)
+    return workloads.scale(spark, [50_000, 100_000, 500_000, 1_000_000], k=10, mode="space", space="256KB")
 
 
 @query()
@@ -855,7 +855,13 @@ def sweep_planted(spark, d):
 @query()
 def orders_flags(spark, d):
     """Stability over a hundred random orders."""
-    return workloads.orders(workloads.flags(spark, d), 2, 100, 100, mode="space", space="16KB")
+    return workloads.orders(workloads.flags(spark, d), 2, 100, 100, space="16KB")
+
+
+@query()
+def orders_planted_wide(spark, d):
+    """The same for 8,124 tuples of 22 attributes."""
+    return workloads.orders(workloads.planted_wide(spark), 2, 100, 1000, space="128KB")
 
 
 @query()
@@ -865,17 +871,23 @@ def equal_input_flags(spark, d):
 
 @query()
 def branching_planted(spark, d):
-    return workloads.branching(workloads.planted(spark, 1000), 5, [2, 4, 8], mode="space", space="256KB", partitions=2)
+    return workloads.branching(workloads.planted(spark, 5000), 5, [2, 4, 8], mode="space", space="256KB", partitions=2)
 
 
 @query()
 def growth_in_k(spark, d):
-    return workloads.growth_in_k(workloads.planted(spark, 2000, k=10), [10, 30, 50], mode="space", space="1MB", partitions=2)
+    return workloads.growth_in_k(workloads.planted(spark, 1_000_000, k=10), [10, 20, 30, 40, 50], mode="space", space="5MB")
 
 
 @query()
 def growth_in_m(spark, d):
-    return workloads.growth_in_m(spark, 5_000_000, [5, 10, 20], mode="space", space="256KB", partitions=2)
+    return workloads.growth_in_m(spark, 1_000_000, [5, 10, 20], mode="space", space="5MB")
+
+
+@query()
+def scale_fit(spark, d):
+    """Slope and fit of each phase's seconds against the number of tuples."""
+    return workloads.scale_fit(spark, [50_000, 100_000, 500_000, 1_000_000], {"space=1MB": {"mode": "space", "space": "1MB"}, "phi=1.2": {"mode": "loss", "phi": 1.2}})
 
 
 @query()
@@ -888,7 +900,7 @@ def other_second_phase(spark, d):
     """Another algorithm over the leaves in place of greedy agglomeration."""
     from infoclust.plans.pipeline import entropy_phase2
 
-    rel = workloads.planted(spark, 1000)
+    rel = workloads.planted(spark, 5000)
     asg, _ = cluster(rel.enc, 5, mode="space", space="256KB", partitions=2, phase2=entropy_phase2)
     return measures.info_loss(rel.enc, asg)
 
