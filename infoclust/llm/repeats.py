@@ -27,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -248,12 +249,20 @@ def cut_contexts(docs: DataFrame, wanted: DataFrame, least: int) -> DataFrame:
     ids = wanted.select("id", "v").distinct()
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i, v, text, own in zip(*(batch.column(x).to_pylist() for x in ("id", "v", "whole", "places"))):
-                data = text.encode()
-                rows = [(i, v, x["s"], x["n"], x["a"], x["anchor"], x["context"], x["kind"], x["g"], 0, least - GRAM, data[x["s"] : x["s"] + x["n"] - 1 + least]) for x in own]
-                for begin in range(0, len(rows), 4096):
-                    yield _batch(CONTEXT, rows[begin : begin + 4096])
+        for batch in sliced(batches, "whole", 1 << 20):
+            lists = batch.column("places")
+            of = np.repeat(np.arange(batch.num_rows), pa.compute.list_value_length(lists).to_numpy(zero_copy_only=False))
+            s, n, a, anchor, context, kind, g = lists.flatten().flatten()
+            starts = s.to_numpy(zero_copy_only=False)
+            ends = starts + n.to_numpy(zero_copy_only=False) - 1 + least
+            data = [x.encode() for x in batch.column("whole").to_pylist()]
+            low, high = (pa.array(np.full(1 << 12, x, np.int32)) for x in (0, least - GRAM))
+            for begin in range(0, len(of), 1 << 12):
+                some = slice(begin, begin + (1 << 12))
+                at, m = pa.array(of[some]), len(of[some])
+                cut = pa.array([data[d][x:y] for d, x, y in zip(of[some].tolist(), starts[some].tolist(), ends[some].tolist())], pa.binary())
+                own = (x.slice(begin, m) for x in (s, n, a, anchor, context, kind, g))
+                yield pa.RecordBatch.from_arrays([batch.column("id").take(at), batch.column("v").take(at), *own, low.slice(0, m), high.slice(0, m), cut], [x.split()[0] for x in CONTEXT.split(", ")])
 
     source = docs.select("id", "v", "whole").join(sized(ids), ["id", "v"], "left_semi").dropDuplicates(["id", "v"])
     return source.join(places, ["id", "v"]).mapInArrow(kernel, CONTEXT)
