@@ -99,7 +99,7 @@ def held_against(pairs: DataFrame, payload: DataFrame, test: Callable[[bytes, by
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pivot = b""
-        for batch in batches:
+        for batch in sliced(batches, "p", 1 << 20):
             good = []
             for o, p in zip(batch.column("o").to_pylist(), batch.column("p").to_pylist()):
                 if o == 0:
@@ -122,7 +122,7 @@ def blocks_of(rows: DataFrame, columns: list[str], act: Callable[[dict], list[tu
             found = act(key, {c: [r[k] for r in held.values()] for k, c in enumerate(columns)}) if len(held) > 1 else []
             return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], t) for k, t in enumerate(kinds)], names)
 
-        for batch in batches:
+        for batch in sliced(batches, columns[-1], 1 << 20):
             for band, i, j, *row in zip(*(batch.column(x).to_pylist() for x in ("band", "i", "j", *columns))):
                 if (band, i, j) != key:
                     if held:
