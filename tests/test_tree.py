@@ -118,3 +118,33 @@ def test_assignment_engines_agree(spark):
     b = {r["tid"]: r["cid"] for r in assign(rel.enc, reps, "shuffle").collect()}
     assert a == b and len(a) == 400
     assert info.total_information(rel.enc).first()["n"] == 400
+
+
+def test_statistics_and_membership_go_through_folds(spark):
+    from infoclust.operators.assign import assign, assign_many, inherit
+    from infoclust.operators.summarize import numbered_leaves
+
+    rel = workloads.planted(spark, 1000)
+    for options in ({"mode": "space", "space": "64KB"}, {"mode": "loss", "phi": 0.75}, {"mode": "exact"}):
+        leaves, places = summarize(rel.enc, partitions=4, members=True, fan_in=2, **options)
+        held = {r["cid"]: r["w"] for r in numbered_leaves(leaves).collect()}
+        of = places.join(numbered_leaves(leaves).select("part", "leaf", "cid"), ["part", "leaf"]).groupBy("cid").count().collect()
+        assert sorted(held) == list(range(len(held))) and {r["cid"]: r["count"] for r in of} == pytest.approx(held)
+        told = {r["name"]: r["value"] for r in tree_stats(leaves).collect()}
+        assert options["mode"] == "exact" or told["inserted"] == 1000 and told["mass"] == pytest.approx(1000)
+    cuts = spark.createDataFrame([(k, 0) for k in held], "leaf long, cid long")
+    assert inherit(places, leaves, cuts).groupBy("cid").count().collect()[0]["count"] == 1000
+    reps = spark.createDataFrame([(2, 0, 1, 5.0), (2, 1, 2, 3.0), (3, 7, 1, 1.0)], "k int, cid long, vid long, mass double")
+    some = spark.createDataFrame([(1, [1], 1.0), (2, [], 1.0), (3, [9], 1.0)], "tid long, vids array<long>, w double")
+    got = {(r["tid"], r["k"]): r["cid"] for r in assign_many(some, reps).collect()}
+    assert got == {(1, 2): 0, (2, 2): 1, (3, 2): 1, (1, 3): 7, (2, 3): 7, (3, 3): 7}
+    two = reps.where("k = 2").drop("k")
+    assert {r["tid"]: r["cid"] for r in assign(some, two, "shuffle").collect()} == {1: 0, 2: 1, 3: 1}
+    assert assign(some, two.limit(0)).count() == 0
+
+
+def test_degree_filter_goes_on_to_the_fixed_point(spark):
+    from infoclust.sources import degree_filter
+
+    chain = [(f"s{i}", f"d{i + j}") for i in range(60) for j in (0, 1)]  # ends fall away one by one
+    assert degree_filter(spark.createDataFrame(chain, "src string, dst string"), 1).count() == 0
