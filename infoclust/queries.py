@@ -910,12 +910,16 @@ def other_second_phase(spark, d):
 
 @query("SELECT e.event_id, max(w.d) AS model_day FROM events e LEFT JOIN (SELECT DISTINCT date_trunc('day', ts) AS d FROM events) w ON w.d <= e.ts GROUP BY e.event_id".replace("max(w.d)", "strftime(max(w.d), '%Y-%m-%d')"))
 def asof_model(spark, d):
-    """Each event with the latest daily model before it: one ordered pass over events and models together."""
+    """Each event with the latest daily model before it: one ordered pass over the events and models of a day, and for days
+    that begin without a model the last one of an earlier day (a row a day)."""
     ev = sources.load(spark, d, "events").select("event_id", "ts", F.col("event_type"))
     models = ev.select(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("ts")).distinct()
     rows = ev.select("event_id", "ts", F.lit(None).cast("timestamp_ntz").alias("m")).unionByName(models.select(F.lit(None).cast("long").alias("event_id"), "ts", F.col("ts").alias("m")))
     w = Window.partitionBy(F.to_date("ts")).orderBy("ts", F.col("m").isNull()).rowsBetween(Window.unboundedPreceding, 0)
-    return rows.withColumn("at", F.last("m", ignorenulls=True).over(w)).where("event_id is not null").select("event_id", F.date_format("at", "yyyy-MM-dd").alias("model_day"))
+    before = Window.orderBy("day").rowsBetween(Window.unboundedPreceding, -1)
+    days = rows.groupBy(F.to_date("ts").alias("day")).agg(F.max("m").alias("m")).select("day", F.last("m", ignorenulls=True).over(before).alias("carried"))
+    found = rows.withColumn("at", F.last("m", ignorenulls=True).over(w)).where("event_id is not null").withColumn("day", F.to_date("ts")).join(days, "day", "left")
+    return found.select("event_id", F.date_format(F.coalesce("at", "carried"), "yyyy-MM-dd").alias("model_day"))
 
 
 @query("SELECT name, count(*) AS n FROM orders JOIN (VALUES ('low', 0, 100000), ('mid', 100000, 250000), ('high', 250000, 1e12)) b(name, lo, hi) ON o_totalprice >= lo AND o_totalprice < hi GROUP BY ALL")
