@@ -53,7 +53,8 @@ SQL_FUNCTIONS = {
 
 
 def register(spark: SparkSession) -> None:
-    """Make the functions callable from SQL: scalar functions, entropy_agg (aggregate), cut_levels and explode_summary (tables)."""
+    """Make the functions callable from SQL: scalar functions, entropy_agg and merge_summaries (aggregates), cut_levels,
+    merge_path and explode_summary (tables). nearest_rep needs representatives: operators.assign.nearest_rep."""
     from pyspark.sql.functions import pandas_udf, udtf
 
     for text in SQL_FUNCTIONS.values():
@@ -65,6 +66,15 @@ def register(spark: SparkSession) -> None:
         x = x[x > 0]
         return float(np.log2(x.sum()) - (x * np.log2(x)).sum() / x.sum()) if len(x) else 0.0
 
+    @pandas_udf("map<bigint, double>")
+    def merge_summaries(vids: pd.Series, mass: pd.Series) -> dict:
+        """Masses of a group's summaries added up by value, in one task; operators.summary.merge_many does it with partial sums."""
+        total: dict[int, float] = {}
+        for own, weights in zip(vids, mass):
+            for v, x in zip([] if own is None else own, [] if weights is None else weights):
+                total[int(v)] = total.get(int(v), 0.0) + float(x)
+        return total
+
     @udtf(returnType="leaf: bigint, k: int, cid: bigint")
     class CutLevels:
         """Membership of every leaf at the wanted sizes, from a merge list as JSON [[left, right], ...] and leaves as JSON."""
@@ -76,11 +86,25 @@ def register(spark: SparkSession) -> None:
                 for leaf, cid in own.items():
                     yield leaf, k, cid
 
+    @udtf(returnType="step: int, cid: bigint, other: bigint")
+    class MergePath:
+        """The merges that a leaf's cluster takes part in, in order: its name after the step and the name of the cluster that
+        it met; the merge list is JSON [[left, right], ...]."""
+
+        def eval(self, leaf: int, merges: str) -> Iterator:
+            own = leaf
+            for step, (left, right) in enumerate(json.loads(merges), 1):
+                if own in (left, right):
+                    yield step, left, right if own == left else left
+                    own = left
+
     @udtf(returnType="vid: bigint, mass: double")
     class ExplodeSummary:
         def eval(self, vids: list, mass: list) -> Iterator:
             yield from zip(vids or [], mass or [])
 
     spark.udf.register("entropy_agg", entropy_agg)
+    spark.udf.register("merge_summaries", merge_summaries)
     spark.udtf.register("cut_levels", CutLevels)
+    spark.udtf.register("merge_path", MergePath)
     spark.udtf.register("explode_summary", ExplodeSummary)

@@ -147,6 +147,18 @@ def cut(summaries: DataFrame, merges: DataFrame, k: int) -> DataFrame:
     return cut_many(summaries, merges, [k])
 
 
+def ancestry(summaries: DataFrame, merges: DataFrame) -> DataFrame:
+    """(leaf, hop, step, cid): the clusters that each leaf comes to belong to, by the steps that take its cluster into another
+    one; hop 0 is the leaf itself. A recursive query over the merge log: Spark's own limit of rows in a recursion (a session
+    setting, a million by default) raises an error for large logs; merge_path follows one leaf without it."""
+    levels = merges.count() + 1
+    return summaries.sparkSession.sql(
+        f"WITH RECURSIVE up(leaf, hop, step, cid) MAX RECURSION LEVEL {levels} AS (SELECT cid, 0, 0, cid FROM {{leaves}} UNION ALL"
+        " SELECT up.leaf, up.hop + 1, m.step, m.left FROM up JOIN {log} m ON m.right = up.cid) SELECT leaf, hop, step, cid FROM up",
+        leaves=summaries.select("cid"), log=merges.select("step", "left", "right"),
+    )
+
+
 def representatives(summaries: DataFrame, cuts: DataFrame) -> DataFrame:
     """Long summaries (k, cid, vid, mass) of the clusters of each cut."""
     cells = to_long(summaries).withColumnRenamed("cid", "leaf")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -40,16 +41,69 @@ def assign(enc: DataFrame, reps: DataFrame, engine: str = "auto", metric: str =
     return _by_matrix(enc, reps.withColumn("k", F.lit(0)), metric).select("tid", "cid", "loss")
 
 
-def _by_matrix(enc: DataFrame, reps: DataFrame, metric: str = "loss") -> DataFrame:
-    """(tid, k, cid, loss): the best representative of each k, all in one scan."""
+def _matrix(reps: DataFrame) -> tuple | None:
+    """(names, vids, m, w) of long representatives (k, cid, vid, mass): m has a row for each value, and one of zeros for
+    values that no representative has; None without representatives."""
     cells = reps.select("k", "cid", "vid", "mass").toArrow()
     if not cells.num_rows:
-        return enc.sparkSession.createDataFrame([], "tid long, k int, cid long, loss double")
+        return None
     names, row = np.unique(np.stack([cells["k"].to_numpy(), cells["cid"].to_numpy()], 1), axis=0, return_inverse=True)
     vids, column = np.unique(cells["vid"].to_numpy(), return_inverse=True)
     m = np.zeros((len(vids) + 1, len(names)))
     np.add.at(m, (column, row.ravel()), cells["mass"].to_numpy())
-    shared = enc.sparkSession.sparkContext.broadcast((names, vids, m, m.sum(0)))
+    return names, vids, m, m.sum(0)
+
+
+def _costs(flat: np.ndarray, sizes: np.ndarray, own: np.ndarray, vids: np.ndarray, m: np.ndarray, w: np.ndarray, metric: str = "loss") -> np.ndarray:
+    """What each tuple (a run of `flat` of its size, with its weight in `own`) loses at each representative."""
+    at = np.minimum(np.searchsorted(vids, flat), len(vids) - 1)
+    at = np.where(vids[at] == flat, at, len(vids))
+    x = np.repeat(own / np.maximum(sizes, 1), sizes)[:, None]
+    known = m[at]
+    if metric == "kl":
+        p = np.repeat(1 / np.maximum(sizes, 1), sizes)[:, None]
+        term = np.where(known > 0, p * np.log2(p * w / np.where(known > 0, known, 1)), np.inf)
+    else:
+        term = np.where(known > 0, h(known + x) - h(known) - h(x), 0.0)
+    sums = np.zeros((len(sizes), len(w)))
+    full = sizes > 0
+    if full.any():
+        sums[full] = np.add.reduceat(term, (np.cumsum(sizes) - sizes)[full])
+    return sums if metric == "kl" else h(w + own[:, None]) - h(w) - h(own)[:, None] - sums
+
+
+def nearest_rep(reps: DataFrame):
+    """A pandas function of `vids` that gives struct(cid, loss) of the nearest of long representatives (cid, vid, mass), for
+    tuples of weight 1; ties go to the lowest cid. Null for null vids and without representatives. As the matrix is
+    broadcast, more than MAX_CELLS cells are refused: assign() has a join for those."""
+    if _dense(reps) > MAX_CELLS:
+        raise ValueError(f"representatives have more than {MAX_CELLS} cells; use assign(engine='shuffle')")
+    shared = reps.sparkSession.sparkContext.broadcast(_matrix(reps.withColumn("k", F.lit(0))))
+
+    @F.pandas_udf("cid long, loss double")
+    def nearest(lists: pd.Series) -> pd.DataFrame:
+        out = pd.DataFrame({"cid": pd.array([None] * len(lists), "Int64"), "loss": np.nan}, index=lists.index)
+        if shared.value is None:
+            return out
+        names, vids, m, w = shared.value
+        there = np.flatnonzero(lists.notna().to_numpy())
+        for rows in np.split(there, range(4096, len(there), 4096)):
+            own = [np.asarray(v, np.int64) for v in lists.iloc[rows]]
+            cost = _costs(np.concatenate([np.zeros(0, np.int64), *own]), np.array([len(v) for v in own], np.int64), np.ones(len(own)), vids, m, w)
+            if len(own):
+                best = np.round(cost, 9).argmin(1)
+                out.iloc[rows, 0], out.iloc[rows, 1] = names[best, 1], cost[np.arange(len(best)), best]
+        return out
+
+    return nearest
+
+
+def _by_matrix(enc: DataFrame, reps: DataFrame, metric: str = "loss") -> DataFrame:
+    """(tid, k, cid, loss): the best representative of each k, all in one scan."""
+    known = _matrix(reps)
+    if known is None:
+        return enc.sparkSession.createDataFrame([], "tid long, k int, cid long, loss double")
+    shared = enc.sparkSession.sparkContext.broadcast(known)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names, vids, m, w = shared.value
@@ -60,20 +114,7 @@ def _by_matrix(enc: DataFrame, reps: DataFrame, metric: str = "loss") -> DataFra
                 flat = lists.flatten().to_numpy()
                 sizes = np.fromiter(map(len, lists.to_pylist()), np.int64, len(lists))
                 own = part.column("w").to_numpy()
-                at = np.minimum(np.searchsorted(vids, flat), len(vids) - 1)
-                at = np.where(vids[at] == flat, at, len(vids))
-                x = np.repeat(own / np.maximum(sizes, 1), sizes)[:, None]
-                known = m[at]
-                if metric == "kl":
-                    p = np.repeat(1 / np.maximum(sizes, 1), sizes)[:, None]
-                    term = np.where(known > 0, p * np.log2(p * w / np.where(known > 0, known, 1)), np.inf)
-                else:
-                    term = np.where(known > 0, h(known + x) - h(known) - h(x), 0.0)
-                sums = np.zeros((len(sizes), len(w)))
-                full = sizes > 0
-                if full.any():
-                    sums[full] = np.add.reduceat(term, (np.cumsum(sizes) - sizes)[full])
-                cost = sums if metric == "kl" else h(w + own[:, None]) - h(w) - h(own)[:, None] - sums
+                cost = _costs(flat, sizes, own, vids, m, w, metric)
                 for k, begin, end in zip(sizes_k, begins, [*begins[1:], len(names)]):
                     best = begin + np.round(cost[:, begin:end], 9).argmin(1)
                     yield pa.RecordBatch.from_arrays([part.column("tid"), pa.array(np.full(len(best), k, np.int32)), pa.array(names[best, 1]), pa.array(cost[np.arange(len(best)), best])], ["tid", "k", "cid", "loss"])

@@ -14,7 +14,7 @@ from infoclust.baselines import entropy_sample as es
 from infoclust.functions import js_of, loss_of, register, xlog2x
 from infoclust.operators import agglomerate as ga
 from infoclust.operators import encode, info, measures, values
-from infoclust.operators.assign import assign, assign_many, inherit
+from infoclust.operators.assign import assign, assign_many, inherit, nearest_rep
 from infoclust.operators.summarize import node_budget, summaries, summarize, tree_stats
 from infoclust.operators.summary import from_long, singletons, to_long
 from infoclust.plans import workloads
@@ -423,6 +423,44 @@ def agglomerate_by_rounds(spark, d):
     return _log(ga.agglomerate(_value_rows(orders_rel(spark, d), "o_orderpriority", ["o_orderstatus", "quarter"]), engine="spark"))
 
 
+UP = "up AS (SELECT DISTINCT cid AS leaf, 0 AS hop, 0 AS step, cid FROM x UNION ALL SELECT up.leaf, up.hop + 1, l.step, l.i FROM up JOIN l ON l.j = up.cid)"
+
+
+@query(greedy_sql(START_ORDERS, f", l AS (SELECT DISTINCT step, i, j FROM r WHERE step > 0), {UP} SELECT leaf, hop, step, cid FROM up"))
+def cluster_ancestry(spark, d):
+    """Every leaf's way through the merge log, by a recursive query."""
+    rows = orders_distinct(spark, d)
+    return ga.ancestry(rows, ga.agglomerate(rows))
+
+
+BASKETS = "b AS (SELECT DISTINCT l_orderkey AS t, p_brand AS i FROM lineitem JOIN part ON p_partkey = l_partkey), z AS (SELECT t, count(*) AS z FROM b GROUP BY t)"
+ITEMS = f"{BASKETS}, y AS (SELECT a.i AS v, c.i AS u, sum(1.0 / (z - 1)) AS m FROM b a JOIN b c ON a.t = c.t AND a.i <> c.i JOIN z ON z.t = a.t GROUP BY ALL), nm AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS cid FROM (SELECT DISTINCT v FROM y)), x AS (SELECT cid, u AS v, m AS mass FROM y JOIN nm USING (v))"
+
+
+@query(greedy_sql(ITEMS, LOG))
+def agglomerate_basket_brands(spark, d):
+    """Brands by the brands that they share baskets with."""
+    return _log(ga.agglomerate(from_long(values.numbered(values.item_context(sources.order_baskets(spark, d)))[0])))
+
+
+@query()
+def baskets_clustered(spark, d):
+    """The baskets themselves, through the three phases: size of each cluster."""
+    asg, _ = cluster(encode.qualify_baskets(sources.order_baskets(spark, d)), 5, mode="space", space="256KB")
+    return asg.groupBy("cid").agg(F.count("*").alias("n"))
+
+
+@query("WITH t AS (SELECT list_sort(list_distinct(list_filter(regexp_split_to_array(text, '[^\\p{L}]+'), lambda x: x <> ''))) AS s FROM documents) SELECT count(*) AS sets, CAST(sum(n) AS BIGINT) AS docs, CAST(0 AS BIGINT) AS split FROM (SELECT s, count(*) AS n FROM t WHERE len(s) > 0 GROUP BY s HAVING count(*) > 1)")
+def copies_share_cluster(spark, d):
+    """Documents with equal sets of words, as baskets through the three phases: how many sets have several documents, and how
+    many of these sets are split over clusters (none may be)."""
+    docs = sources.load(spark, d, "documents").select(F.col("doc_id").alias("tid"), F.filter(F.split("text", r"[^\p{L}]+"), lambda x: x != "").alias("items"))
+    enc = encode.qualify_baskets(docs)
+    asg, _ = cluster(enc, 5, mode="space", space="256KB")
+    sets = enc.select("tid", F.array_sort("vids").alias("s")).join(asg.select("tid", "cid"), "tid").groupBy("s").agg(F.count("*").alias("n"), F.count_distinct("cid").alias("c")).where("n > 1")
+    return sets.agg(F.count("*").alias("sets"), F.sum("n").alias("docs"), F.coalesce(F.sum(F.when(F.col("c") > 1, 1).otherwise(0)), F.lit(0)).alias("split"))
+
+
 SIZES = "(SELECT step, cid, round(sum(mass), 6) + 0.0 AS w FROM r GROUP BY ALL)"
 
 
@@ -484,6 +522,13 @@ def assign_by_join(spark, d):
     return assign(orders_enc(spark, d), _priority_reps(spark, d), "shuffle").groupBy("cid").agg(F.count("*").alias("n"), (F.round(F.sum("loss"), 3) + 0.0).alias("loss"))
 
 
+@query(ORACLES["assign_orders"])
+def assign_by_function(spark, d):
+    """The pandas function in a projection gives the same."""
+    own = nearest_rep(_priority_reps(spark, d))
+    return orders_enc(spark, d).select(own("vids").alias("b")).groupBy("b.cid").agg(F.count("*").alias("n"), (F.round(F.sum("b.loss"), 3) + 0.0).alias("loss"))
+
+
 EXACT_REPS = "rp AS (SELECT cid, v, mass FROM r WHERE (SELECT count(DISTINCT cid) FROM x) - step = 3)"
 
 
@@ -543,6 +588,12 @@ def value_nearest(spark, d):
     return values.nearest_values(ctx, 3).select("v", "rank", "other", (F.round("loss", 4) + 0.0).alias("loss"))
 
 
+@query(ORACLES["value_nearest"])
+def value_nearest_lateral(spark, d):
+    ctx = values.value_context(sources.star(spark, d), "n_name", ["p_type", "c_mktsegment", "o_orderpriority"])
+    return values.nearest_values(ctx, 3, "lateral").select("v", "rank", "other", (F.round("loss", 4) + 0.0).alias("loss"))
+
+
 @query()
 def value_cluster(spark, d):
     return values.cluster_values(orders_rel(spark, d), "o_orderpriority", ["o_orderstatus", "quarter"], 2).orderBy("v")

@@ -85,11 +85,16 @@ def summarize_stream(tuples: DataFrame, path: str, space: int | str = "256KB", b
     return tuples.writeStream.foreachBatch(on_batch)
 
 
-def summarize_keyed(tuples: DataFrame, key: str = "user_id", leaves: int = 8) -> DataFrame:
-    """(key, n, leaves): a small tree for each key, kept in state as its leaves; grows with keys, bounded for each."""
+def summarize_keyed(tuples: DataFrame, key: str = "user_id", leaves: int = 8, idle_ms: int | None = None) -> DataFrame:
+    """(key, n, leaves): a small tree for each key, kept in state as its leaves; bounded for each key. With idle_ms the model of
+    a key that saw nothing for so long is forgotten (processing time; such a query never ends by itself, not with availableNow either). Without, the state grows with the number of
+    keys."""
     from infoclust.operators.tree import SummaryTree
 
     def update(k: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         held = state.get if state.exists else ([], [], [])
         tree = SummaryTree(4, 0.0, max(1, leaves // 4))
         for w, v, m in zip(*held):
@@ -98,11 +103,13 @@ def summarize_keyed(tuples: DataFrame, key: str = "user_id", leaves: int = 8) ->
             for values in f["vids"]:
                 tree.insert(list(values), [1.0 / len(values)] * len(values), 1.0)
         own = tree.leaves()
+        if idle_ms:
+            state.setTimeoutDuration(idle_ms)
         state.update(([x[0] for x in own], [x[1] for x in own], [x[2] for x in own]))
         yield pd.DataFrame({key: [k[0]], "n": [sum(x[0] for x in own)], "leaves": [len(own)]})
 
     rows = qualify(tuples.withColumnRenamed("event_id", "tid").withColumn("label", F.col(key).cast("string")), ATTRS).withColumn(key, F.col("label").cast("long"))
-    return rows.groupBy(key).applyInPandasWithState(update, f"{key} long, n double, leaves int", "w array<double>, vids array<array<bigint>>, mass array<array<double>>", "update", "NoTimeout")
+    return rows.groupBy(key).applyInPandasWithState(update, f"{key} long, n double, leaves int", "w array<double>, vids array<array<bigint>>, mass array<array<double>>", "update", "ProcessingTimeTimeout" if idle_ms else "NoTimeout")
 
 
 def window_drift(summaries: DataFrame) -> DataFrame:
