@@ -51,7 +51,7 @@ def signatures(docs: DataFrame, k: int) -> DataFrame:
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shift = mixed(np.arange(BANDS, dtype=np.uint64) + np.uint64(1))
-        for batch in sliced(batches, "text", 2 << 20):
+        for batch in sliced(batches, "text", 512 << 10):
             own = sets(batch.column("text"), k)
             n = np.fromiter(map(len, own), np.int32, len(own))
             x = np.array([mixed(x).sum() if len(x) else 0 for x in own], np.uint64).view(np.int64)
