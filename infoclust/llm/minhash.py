@@ -93,9 +93,11 @@ def similar(percent: int) -> Callable[[bytes, bytes], bool]:
 
 
 def held_against(pairs: DataFrame, payload: DataFrame, test: Callable[[bytes, bytes], bool]) -> DataFrame:
-    """Those of pairs (a, b, piece) whose payloads (x, p) pass the test; each piece of a pivot b has its payload once."""
-    pivots = pairs.select("b", "piece").distinct().join(payload.withColumnRenamed("x", "b"), "b").select("b", "piece", F.col("b").alias("a"), F.lit(0).alias("o"), "p")
-    rows = pairs.join(payload.withColumnRenamed("x", "a"), "a").select("b", "piece", "a", F.lit(1).alias("o"), "p").unionByName(pivots)
+    """Those of pairs (a, b, piece) whose payloads (x, p) pass the test; each piece of a pivot b has its payload once.
+    Up to BROADCAST_IDS pairs go to the payloads, which then move once, to their pieces."""
+    few = F.broadcast if pairs.count() <= BROADCAST_IDS else lambda rows: rows
+    pivots = payload.withColumnRenamed("x", "b").join(few(pairs.select("b", "piece").distinct()), "b").select("b", "piece", F.col("b").alias("a"), F.lit(0).alias("o"), "p")
+    rows = payload.withColumnRenamed("x", "a").join(few(pairs), "a").select("b", "piece", "a", F.lit(1).alias("o"), "p").unionByName(pivots)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pivot = b""
@@ -181,9 +183,8 @@ def spanning(rows: DataFrame, percent: int) -> DataFrame:
 
 def members_of(table: DataFrame, classes: DataFrame, wanted: DataFrame) -> DataFrame:
     """(x, p): the whole set of each wanted class (x), one row each, written."""
-    needed = classes.select("x", "rep").join(wanted, "x", "left_semi")
-    found = table.select("x", F.col("id").alias("rep"), F.col("members").alias("p")).join(sized(needed), ["x", "rep"])
-    return written(found.dropDuplicates(["x"]).select("x", "p"), "members")
+    needed = classes.select("x", "row").join(sized(wanted), "x", "left_semi")
+    return written(table.select("x", "row", F.col("members").alias("p")).join(sized(needed), ["x", "row"]).select("x", "p"), "members")
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -199,11 +200,12 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, key: str = "
 
 def _told(docs: DataFrame, k: int, percent: int) -> DataFrame:
     """(id, h, n_shingles, component_id, kept) of (id, text); h is a hash of the text, null for null."""
-    table = written(signatures(docs.select("id", hashed(F.col("text")).alias("h"), "text"), k), "signatures")
+    # Rows are numbered as they are written: a number names one row, also where rows repeat, so sets needn't be shuffled to drop copies.
+    table = written(signatures(docs.select("id", hashed(F.col("text")).alias("h"), "text"), k).withColumn("row", F.monotonically_increasing_id()), "signatures")
     own = written(table.select("id", "h", F.col("n").cast("long").alias("n_shingles"), "x", "y"), "own")
     # The row with the least id of each class, combined before the shuffle.
-    classes = table.where("n > 0 and id is not null").groupBy("x", "y").agg(F.count("*").alias("c"), F.min(F.struct("id", "n", "sig", "bands")).alias("r"))
-    classes = written(classes.select("x", "y", "c", F.col("r.id").alias("rep"), "r.n", "r.sig", "r.bands"), "classes")
+    classes = table.where("n > 0 and id is not null").groupBy("x", "y").agg(F.count("*").alias("c"), F.min(F.struct("id", "row", "n", "sig", "bands")).alias("r"))
+    classes = written(classes.select("x", "y", "c", F.col("r.id").alias("rep"), "r.row", "r.n", "r.sig", "r.bands"), "classes")
     sig = classes.select("x", F.col("sig").alias("p"))
     bands = written(classes.select("x", F.explode("bands").alias("band")), "bands")
     buckets = written(bands.groupBy("band").agg(F.min("x").alias("pivot"), F.count("*").alias("c")).where("c > 1"), "buckets")
@@ -235,7 +237,7 @@ def _told(docs: DataFrame, k: int, percent: int) -> DataFrame:
     in_rest = open_.where(F.col("rest") & ~one).select("band", upto("na").alias("i"), place(F.col("nr")).alias("j"), *kept)
     some = written(hopeful(in_all.unionByName(in_rest), percent), "hopeful")
     whole = members_of(table, classes, some.select("x").distinct())
-    more = written(spanning(some.join(whole, "x"), percent), "spanning")
+    more = written(spanning(whole.join(sized(some), "x"), percent), "spanning")
     final = components(links.unionByName(more))
     dropped(table, open_, some, whole, more, links)
     # Components go by class so far; the least id of any class in one names it.

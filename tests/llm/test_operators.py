@@ -134,6 +134,23 @@ def test_near_duplicates(spark, odd, none, block, monkeypatch):
     assert minhash.near_duplicates(none).count() == 0
 
 
+def test_payloads_of_few_pairs_move_once(spark, monkeypatch):
+    payload = spark.createDataFrame([(i, bytes([i // 4] * 8)) for i in range(12)], "x long, p binary").coalesce(1)
+    pairs = spark.createDataFrame([(i, i - i % 4, i % 2) for i in range(12) if i % 4] + [(4, 0, 1)], "a long, b long, piece int").coalesce(1)
+    old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        found = []
+        for most in (100, 0):  # few pairs, and more than are broadcast
+            monkeypatch.setattr(minhash, "BROADCAST_IDS", most)
+            rows = minhash.held_against(pairs, payload, lambda p, q: p == q)
+            found.append((rows._jdf.queryExecution().optimizedPlan().toString().count("strategy=broadcast"), sorted(map(tuple, rows.collect()))))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
+    assert found[0][0] >= 2 and found[1][0] == 0
+    assert found[0][1] == found[1][1] == sorted((i, i - i % 4, i % 2) for i in range(12) if i % 4)
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(50)] + [(100, 101), (102, 101), (300, 300)]
     got = {r[0]: r[1] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
