@@ -48,3 +48,13 @@ def test_nothing_in_the_library_imports_the_corpus_operators():
     for p in root.rglob("*.py"):
         if "llm" not in p.relative_to(root).parts:
             assert "llm" not in p.read_text(), p
+
+
+@pytest.mark.parametrize("name", ["loss_three_forms"])
+def test_reads_a_given_table(spark, monkeypatch, name):
+    from infoclust import sources
+
+    read, load = [], sources.load
+    monkeypatch.setattr(sources, "load", lambda s, d, t, *a: read.append(t) or load(s, d, t, *a))
+    core.QUERIES[name](spark, SF)
+    assert "orders" in read
