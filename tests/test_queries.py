@@ -50,7 +50,7 @@ def test_nothing_in_the_library_imports_the_corpus_operators():
             assert "llm" not in p.read_text(), p
 
 
-@pytest.mark.parametrize("name", ["loss_three_forms", "tuple_distance_by_values"])
+@pytest.mark.parametrize("name", ["loss_three_forms", "node_budgets", "tuple_distance_by_values"])
 def test_reads_a_given_table(spark, monkeypatch, name):
     from infoclust import sources
 
