@@ -58,3 +58,17 @@ def test_reads_a_given_table(spark, monkeypatch, name):
     monkeypatch.setattr(sources, "load", lambda s, d, t, *a: read.append(t) or load(s, d, t, *a))
     core.QUERIES[name](spark, SF)
     assert "orders" in read
+
+
+def test_space_bound_is_met_by_weighted_tuples(spark, monkeypatch):
+    made, seen = core.summarize, []
+
+    def spied(enc, **options):
+        leaves = made(enc, **options)
+        seen.append((enc.count(), {r["name"]: r["value"] for r in core.tree_stats(leaves).collect()}))
+        return leaves
+
+    monkeypatch.setattr(core, "summarize", spied)
+    assert tuple(core.QUERIES["tree_space_bound"](spark, SF).first()) == (True, core.sources.load(spark, SF, "orders").count())
+    (n, stats), = seen
+    assert n == stats["inserted"] <= 60 and stats["fused"] > 0  # a row for each distinct order, and more of them than the nodes hold
