@@ -34,6 +34,7 @@ from .common import ChunkEncoder, ragged, sliced, utf8, vocabulary
 SPACE = "▁"
 PRIME = np.uint64(0x9E3779B97F4A7C15)
 NEVER = 1 << 40
+SLOTS = 1 << 20
 #: Longer words are cut where no piece holds the two neighbours; it makes no difference to the result.
 SHORT = 24
 WORD_START = re.compile("(?<=[^▁])(?=▁)")
@@ -89,13 +90,33 @@ class Pieces:
         self.longest = int(self.length[usable].max())
         self.inner = {names[i][k : k + 2] for i in plain for k in range(len(names[i]) - 1)}
         self.power = np.cumprod(np.concatenate([[np.uint64(1)], np.full(2 * self.longest, PRIME)]))
+        # Most substrings are no piece: a slot that no key falls on says so without a search.
+        self.taken = np.zeros(SLOTS, bool)
+        self.taken[_slots(self.keys)] = True
+        # 2 * pair + answer of the last pair of pieces asked for in each slot.
+        self.answers = np.full(SLOTS, -1)
 
     def find(self, h: np.ndarray) -> np.ndarray:
-        at = np.minimum(np.searchsorted(self.keys, h), len(self.keys) - 1)
-        return np.where(self.keys[at] == h, self.ids[at], -1)
+        out = np.full(h.shape, -1)
+        some = np.nonzero(self.taken[_slots(h)])
+        x = h[some]
+        at = np.minimum(np.searchsorted(self.keys, x), len(self.keys) - 1)
+        out[some] = np.where(self.keys[at] == x, self.ids[at], -1)
+        return out
 
     def agree(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Whether pieces a, b stay as they are when their text stands alone."""
+        """Whether pieces a, b stay as they are when their text stands alone. Answers are kept, as pairs come again."""
+        pair = a * len(self.rank) + b
+        slot = _slots(pair.astype(np.uint64))
+        held = self.answers[slot]
+        good = (held & 1).astype(bool)
+        new = np.flatnonzero(held >> 1 != pair)
+        if len(new):
+            good[new] = self._agree(a[new], b[new])
+            self.answers[slot[new]] = 2 * pair[new] + good[new]
+        return good
+
+    def _agree(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         a, b = a.copy(), b.copy()
         good = np.ones(len(a), bool)
         limit = np.full(len(a), NEVER)
@@ -181,8 +202,9 @@ class Pieces:
         for some in by.values():
             for begin in range(0, len(some), 1 << 13):
                 words.update(zip(some[begin : begin + (1 << 13)], self.paths(some[begin : begin + (1 << 13)])))
-        ids = [np.concatenate([words[x] if isinstance(x, str) else self.byte[np.frombuffer(x, np.uint8)] for x in own]) if own else np.zeros(0, np.int64) for own in parts]
-        return np.concatenate(ids) if ids else np.zeros(0, np.int64), np.fromiter(map(len, ids), np.int64, len(ids))
+        ids = [words[x] if isinstance(x, str) else self.byte[np.frombuffer(x, np.uint8)] for own in parts for x in own]
+        ends = np.cumsum([0, *map(len, ids)])
+        return np.concatenate(ids) if ids else np.zeros(0, np.int64), np.diff(ends[np.cumsum([0, *map(len, parts)])])
 
     def decode(self, ids: np.ndarray, offsets: np.ndarray) -> list[bytes]:
         """Bytes of each text of ids; the space before the text is dropped."""
@@ -206,6 +228,11 @@ def _last_merge(name: str, ids: dict[str, int], rank: np.ndarray) -> tuple[int,
     return None
 
 
+def _slots(h: np.ndarray) -> np.ndarray:
+    """A slot out of SLOTS for each hash, by its upper bits after one more multiplication."""
+    return (h * PRIME >> np.uint64(44)).astype(np.int64)
+
+
 def _hashes(names: list[str]) -> np.ndarray:
     out = np.zeros(len(names), np.uint64)
     for i, name in enumerate(names):
