@@ -57,7 +57,7 @@ def sliding_min(values: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(out[: len(out) - (width - n)], out[width - n :]) if width > n else out
 
 
-def runs(data: np.ndarray, offsets: np.ndarray, least: int = LEAST, piece: int = 1 << 20):
+def runs(data: np.ndarray, offsets: np.ndarray, least: int = LEAST, piece: int = 1 << 18):
     """(text number, first window, windows, bytes from there to the anchor, anchor hash, context hash) of each run, pieces
     of `piece` windows at a time."""
     low = np.uint64((1 << 21) - 1)
@@ -234,7 +234,7 @@ def run_rows(docs: DataFrame, least: int) -> DataFrame:
     """RUN rows of keyed documents."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in sliced(batches, "whole", 2 << 20):
+        for batch in sliced(batches, "whole", 512 << 10):
             d, s, n, a, anchor, context = runs(*utf8(batch.column("whole")), least)
             at = pa.array(d)
             small = (pa.array(x.astype(np.int32)) for x in (s, n, a))
@@ -273,7 +273,7 @@ def sized(few: DataFrame) -> DataFrame:
     return F.broadcast(few) if few.count() <= BROADCAST_IDS else few
 
 
-def sorted_groups(contexts: DataFrame, least: int, most: int = 1 << 20) -> DataFrame:
+def sorted_groups(contexts: DataFrame, least: int, most: int = 512 << 10) -> DataFrame:
     """FOUND spans of CONTEXT rows: repeated windows by suffix order, whole groups, about `most` bytes of them at a time."""
 
     def settle(held: list) -> pa.RecordBatch:

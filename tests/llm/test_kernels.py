@@ -137,3 +137,17 @@ def test_pairs_of_pieces_are_judged_once(monkeypatch):
     monkeypatch.setattr(model, "answers", np.full(pieces.SLOTS, -1))
     monkeypatch.setattr(pieces, "_slots", lambda h: np.zeros(h.shape, np.int64))  # all in one slot
     assert (model.agree(a, b) == want).all() and (model.agree(a[::-1], b[::-1]) == want[::-1]).all()
+
+
+def test_runs_of_two_megabytes_need_little_memory():
+    import tracemalloc
+
+    data = np.random.default_rng(1).integers(97, 123, 2 << 20).astype(np.uint8)
+    offsets = np.arange(0, len(data) + 1, 1 << 14)
+    tracemalloc.start()
+    found = repeats.runs(data, offsets)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 40 << 20
+    for x, y in zip(found, repeats.runs(data, offsets, piece=1 << 20)):
+        assert (x == y).all()
