@@ -202,24 +202,32 @@ def merges_by_rounds(graph: DataFrame, most: int, theta: float, goodness: str) -
     return log
 
 
-def set_graph(enc: DataFrame, theta: float, links: str = "common") -> tuple[DataFrame, DataFrame]:
-    """((tid, g) of tuples with values, (t1, t2, n) of their value sets): link_graph over distinct sets.
-
-    g is the least tid with the tuple's set; n are the links of any tuple of one set with any of the other, t1 <= t2, of two
-    tuples of one set where t1 = t2.
-    """
-    own = enc.where(F.size("vids") > 0).select("tid", F.array_sort("vids").alias("vids"))
-    sets = settled(own.groupBy("vids").agg(F.min("tid").alias("tid"), F.count("*").alias("c")), "sets")
-    members = own.join(sets.select("vids", F.col("tid").alias("g")), "vids").select("tid", "g")
-    s = jaccard(sets)
-    if links == "pair":
-        alike = sets.where(F.lit(theta) < 1).select(F.col("tid").alias("t1"), F.col("tid").alias("t2"))
-        return members, s.where(F.col("s") > theta).select("t1", "t2").unionByName(alike).select("t1", "t2", F.lit(1).cast("long").alias("n"))
-    near = s.where(F.col("s") >= theta)
-    near = near.select("t1", "t2").union(near.select("t2", "t1")).union(sets.select("tid", "tid")).toDF("t", "mid")
-    near = settled(near.join(sets.select(F.col("tid").alias("mid"), "c"), "mid"), "near")
-    pairs = near.select("mid", F.col("t").alias("t1"), "c").join(near.select("mid", F.col("t").alias("t2")), "mid").where("t1 <= t2")
-    return members, pairs.groupBy("t1", "t2").agg(F.sum("c").alias("n"))
+def set_links(vids: list[list[int]], count: np.ndarray, theta: float, links: str = "common") -> np.ndarray:
+    """Links between two tuples of any two distinct value sets, of one set on the diagonal: link_graph over sets, where
+    `count` tuples have each. A value costs the square of its sets; a matrix of the sets is held at a time, or two."""
+    n = len(vids)
+    sizes = np.array([len(v) for v in vids])
+    flat = np.concatenate([np.asarray(v, np.int64) for v in vids])
+    order = np.argsort(flat, kind="stable")
+    rows = np.repeat(np.arange(n), sizes)[order]
+    shared = np.zeros((n, n), np.int32)
+    for own in np.split(rows, np.flatnonzero(np.diff(flat[order])) + 1):
+        shared[own[:, None], own] += 1
+    cross = np.zeros((n, n))
+    near = np.zeros((n, n), bool)
+    for i in range(n):
+        alike = shared[i] / (sizes[i] + sizes - shared[i])
+        near[i] = (shared[i] > 0) & (alike > theta if links == "pair" else alike >= theta)
+        near[i, i] = links != "pair" or theta < 1
+    del shared
+    for begin in range(0, n, 64):
+        some = near[begin : begin + 64]
+        if links == "pair":
+            cross[begin : begin + 64] = some
+        else:
+            mid = np.flatnonzero(some.any(0))
+            cross[begin : begin + 64] = (some[:, mid] * count[mid].astype(float)) @ near[mid].astype(float)
+    return cross
 
 
 def link_cluster(enc: DataFrame, k: int, theta: float, links: str = "common", goodness: str = "normalised", engine: str | None = None, most: int = MAX_SETS, most_links: int = MAX_LINKS) -> DataFrame:
@@ -233,9 +241,8 @@ def link_cluster(enc: DataFrame, k: int, theta: float, links: str = "common", go
     if engine is None and enc.select(F.array_sort("vids")).distinct().count() <= most:
         engine = "types"
     if engine == "types":
-        members, graph = set_graph(enc, theta, links)
-        ids = np.sort(np.fromiter((r[0] for r in members.select("g").distinct().toLocalIterator()), np.int64))
-        rows = graph.select("t1", "t2", "n").unionByName(members.select(F.col("g").alias("t1"), F.col("tid").alias("t2"), F.lit(-1).cast("long").alias("n")))
+        own = enc.where(F.size("vids") > 0).select("tid", F.array_sort("vids").alias("vids"))
+        rows = own.groupBy("vids").agg(F.sort_array(F.collect_list("tid")).alias("tids")).select("vids", "tids")
     else:
         rows = settled(link_graph(enc, theta, links), "graph")
         engine = engine or ("links" if rows.count() <= most_links else "tables")
@@ -245,21 +252,16 @@ def link_cluster(enc: DataFrame, k: int, theta: float, links: str = "common", go
         else:
             ids = np.sort(np.fromiter((r[0] for r in rows.select(F.explode(F.array("t1", "t2"))).distinct().toLocalIterator()), np.int64))
     if engine != "tables":
-        shared = spark.sparkContext.broadcast(ids)
+        shared = None if engine == "types" else spark.sparkContext.broadcast(ids)
 
         def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            ids = shared.value
-            parts = ([b.column(x).to_numpy() for x in ("t1", "t2", "n")] for b in batches if b.num_rows)
             if engine == "types":
-                cross, own = np.zeros((len(ids), len(ids))), [[] for _ in ids]
-                for a, b, n in parts:
-                    x, y = np.searchsorted(ids, a[n >= 0]), np.searchsorted(ids, b[n >= 0])
-                    cross[x, y] = cross[y, x] = n[n >= 0]
-                    for g, t in zip(np.searchsorted(ids, a[n < 0]).tolist(), b[n < 0].tolist()):
-                        own[g].append(t)
-                log = merges_of_types(cross, [sorted(x) for x in own], steps, theta, goodness) if own else []
+                sets = sorted(((t, v) for b in batches for v, t in zip(b.column("vids").to_pylist(), b.column("tids").to_pylist())), key=lambda x: x[0][0])
+                own = [t for t, _ in sets]
+                log = merges_of_types(set_links([v for _, v in sets], np.array([len(t) for t in own]), theta, links), own, steps, theta, goodness) if own else []
             else:
-                found = [np.concatenate(x) for x in zip(*parts)]
+                ids = shared.value
+                found = [np.concatenate(x) for x in zip(*([b.column(x).to_numpy() for x in ("t1", "t2", "n")] for b in batches if b.num_rows))]
                 log = merges_of_links(*(np.searchsorted(ids, x) for x in found[:2]), found[2], len(ids), steps, theta, goodness) if found else []
                 log = [(int(ids[i]), int(ids[j])) for i, j in log]
             out = _owners(log)
