@@ -148,3 +148,21 @@ def test_degree_filter_goes_on_to_the_fixed_point(spark):
 
     chain = [(f"s{i}", f"d{i + j}") for i in range(60) for j in (0, 1)]  # ends fall away one by one
     assert degree_filter(spark.createDataFrame(chain, "src string, dst string"), 1).count() == 0
+
+
+def test_pairs_are_compared_only_where_their_bound_does_not_tell(monkeypatch):
+    rng = np.random.default_rng(5)
+    rows = [np.unique(rng.integers(0, 60, rng.integers(3, 15)) + 40 * (i % 3)).tolist() for i in range(600)]
+    asked, own = [0], SummaryTree.pairs
+    monkeypatch.setattr(SummaryTree, "pairs", lambda self, node: asked.__setitem__(0, asked[0] + 1) or own(self, node))
+
+    def built(always: bool):
+        asked[0], tree = 0, SummaryTree(4, 0.0, 1)
+        for v in rows:
+            if always:
+                tree.root.floor = -np.inf
+            tree.insert(v, [1 / len(v)] * len(v), 1.0)
+        return tree.leaves(), tree.stats["max_loss"], asked[0]
+
+    each, bound = built(True), built(False)
+    assert each[:2] == bound[:2] and each[2] > 500 and bound[2] < each[2] / 4
