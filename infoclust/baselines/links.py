@@ -65,32 +65,36 @@ def merges_of_types(cross: np.ndarray, ids: list[list[int]], most: int, theta: f
     size, count = np.ones(k, int), np.array([len(x) for x in ids])
     none = np.iinfo(np.int64).max
     least = np.array([x[0] for x in own], np.int64)
-    best, top, free = np.zeros(k, int), np.zeros(k), []
+    # A type's best partner and its goodness; where stale, as that partner may have gone, all are at most as good as `top`.
+    best, top, stale, free = np.zeros(k, int), np.zeros(k), np.zeros(k, bool), []
 
     def good(t: int) -> np.ndarray:
         """Goodness of merging a cluster of type t with another of each type."""
         there = (count > 0) & (cross[t] > 0)
         there[t] &= count[t] > 1
-        found = np.zeros(len(there))
-        found[there] = cross[t, there] / (_scale(powers, size[t], size[there]) if goodness == "normalised" else 1.0)
-        return found
+        if goodness != "normalised":
+            return np.where(there, cross[t], 0.0)
+        return np.divide(cross[t], _scale(powers, size[t], size), out=np.zeros(len(there)), where=there)
 
     def look(t: int) -> None:
-        if count[t]:
-            row = good(t)
-            best[t] = int(row.argmax())
-            top[t] = row[best[t]]
-        else:
-            top[t] = 0.0
+        row = good(t)
+        best[t], stale[t] = int(row.argmax()), False
+        top[t] = row[best[t]]
 
     for t in range(k):
         look(t)
     log: list[tuple[int, int]] = []
     while len(log) < most:
-        g = top.max()
+        while True:
+            g = top.max()
+            some = np.flatnonzero(top == g)
+            again = some[stale[some]]
+            if not len(again):
+                break
+            for t in again:
+                look(t)
         if g <= 0:
             break
-        some = np.flatnonzero(top == g)
         x = int(some[least[some].argmin()])
         some = np.flatnonzero(good(x) == g)
         seconds = [min(own[x][1:3]) if t == x else least[t] for t in some]
@@ -99,12 +103,14 @@ def merges_of_types(cross: np.ndarray, ids: list[list[int]], most: int, theta: f
         log.append((i, j))
         both, key = int(size[x] + size[y]), (name[x] + name[y]) % (1 << 128)
         row, inside = cross[x] + cross[y], cross[x, x] + 2 * cross[x, y] + cross[y, y]
-        gone = []
-        for t in (x, y):
-            count[t] -= 1
-            least[t] = own[t][0] if own[t] else none
-            if not count[t] and t not in gone:
-                gone.append(t)
+        for t in {x, y}:
+            count[t] = len(own[t])
+            if own[t]:
+                least[t] = own[t][0]
+                stale[t] = True
+            else:
+                least[t], top[t], stale[t] = none, 0.0, False
+                stale |= (best == t) & (count > 0)
                 free.append(t)
                 del at[name[t]]
         z = at.get(key)
@@ -114,7 +120,7 @@ def merges_of_types(cross: np.ndarray, ids: list[list[int]], most: int, theta: f
                 free = list(range(len(cross), len(cross) + more))
                 cross = np.pad(cross, ((0, more), (0, more)))
                 row = np.pad(row, (0, more))
-                size, count, best, top = (np.pad(v, (0, more)) for v in (size, count, best, top))
+                size, count, best, top, stale = (np.pad(v, (0, more)) for v in (size, count, best, top, stale))
                 least = np.pad(least, (0, more), constant_values=none)
                 name += [0] * more
                 own += [[] for _ in range(more)]
@@ -123,14 +129,14 @@ def merges_of_types(cross: np.ndarray, ids: list[list[int]], most: int, theta: f
             cross[z, z] = inside
             size[z], name[z], at[key] = both, key, z
         heapq.heappush(own[z], i)
-        count[z] += 1
+        count[z] = len(own[z])
         least[z] = own[z][0]
-        for t in {x, y, z, *np.flatnonzero(np.isin(best, gone) & (count > 0)).tolist()}:
-            look(t)
-        fresh = np.where(count > 0, good(z), 0.0)
+        fresh = good(z)
+        best[z], stale[z] = int(fresh.argmax()), False
+        top[z] = fresh[best[z]]
         fresh[z] = 0.0
-        better = fresh > top
-        best[better], top[better] = z, fresh[better]
+        better = (fresh >= top) & (fresh > 0)
+        best[better], top[better], stale[better] = z, fresh[better], False
     return log
 
 
